@@ -16,6 +16,8 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from nullfuse.shipping import ship
+
 #: Java and DuckDB pattern of a word separator.
 SPACE = r"[ \t-\r]+"
 #: Bytes of text that a Python step holds decoded at once.
@@ -88,4 +90,5 @@ def bytes_of(batch: pa.RecordBatch, column: str = "text") -> list[bytes]:
 
 def ids_and_text(docs: DataFrame) -> DataFrame:
     """Only the two columns that the Python steps read, whatever else docs has."""
+    ship(docs.sparkSession)
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))

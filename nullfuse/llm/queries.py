@@ -8,10 +8,11 @@ from pyspark.sql import DataFrame, SparkSession
 
 from .best_fit_packing import op5_best_fit_packing
 from .token_counts import op8_token_counts
+from .window_dedup import op10_window_dedup
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    named = (op5_best_fit_packing, op8_token_counts)
+    named = (op5_best_fit_packing, op8_token_counts, op10_window_dedup)
     return {f.__name__: f for f in named}
 
 
