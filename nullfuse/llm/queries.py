@@ -7,6 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 
 from .best_fit_packing import op5_best_fit_packing
+from .secret_scan import op2_secret_scan
 from .simhash_pivots import op3_simhash_pivots
 from .string_kernel_toxicity import op7_string_kernel_toxicity
 from .token_counts import op8_token_counts
@@ -14,7 +15,7 @@ from .window_dedup import op10_window_dedup
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    named = (op7_string_kernel_toxicity, op3_simhash_pivots, op5_best_fit_packing, op8_token_counts, op10_window_dedup)
+    named = (op2_secret_scan, op7_string_kernel_toxicity, op3_simhash_pivots, op5_best_fit_packing, op8_token_counts, op10_window_dedup)
     return {f.__name__: f for f in named}
 
 
