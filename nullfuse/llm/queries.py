@@ -7,6 +7,8 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 
 from .best_fit_packing import op5_best_fit_packing
+from .block_matrix_ann import ORACLE as op9_sql
+from .block_matrix_ann import op9_block_matrix_ann
 from .secret_scan import op2_secret_scan
 from .simhash_pivots import op3_simhash_pivots
 from .string_kernel_toxicity import op7_string_kernel_toxicity
@@ -15,9 +17,9 @@ from .window_dedup import op10_window_dedup
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    named = (op2_secret_scan, op7_string_kernel_toxicity, op3_simhash_pivots, op5_best_fit_packing, op8_token_counts, op10_window_dedup)
+    named = (op9_block_matrix_ann, op2_secret_scan, op7_string_kernel_toxicity, op3_simhash_pivots, op5_best_fit_packing, op8_token_counts, op10_window_dedup)
     return {f.__name__: f for f in named}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op9_block_matrix_ann": op9_sql}
