@@ -9,6 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from .best_fit_packing import op5_best_fit_packing
 from .block_matrix_ann import ORACLE as op9_sql
 from .block_matrix_ann import op9_block_matrix_ann
+from .lattice_lm import op6_lattice_lm
 from .quality_rules import op1_line_frequency
 from .secret_scan import op2_secret_scan
 from .simhash_pivots import op3_simhash_pivots
@@ -18,7 +19,7 @@ from .window_dedup import op10_window_dedup
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    named = (op1_line_frequency, op9_block_matrix_ann, op2_secret_scan, op7_string_kernel_toxicity, op3_simhash_pivots, op5_best_fit_packing, op8_token_counts, op10_window_dedup)
+    named = (op6_lattice_lm, op1_line_frequency, op9_block_matrix_ann, op2_secret_scan, op7_string_kernel_toxicity, op3_simhash_pivots, op5_best_fit_packing, op8_token_counts, op10_window_dedup)
     return {f.__name__: f for f in named}
 
 
