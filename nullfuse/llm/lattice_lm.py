@@ -1,9 +1,14 @@
 """Language-model scores from a subword lattice.
 
 The pieces of an existing vocabulary weigh all segmentations of a word; a forward
-recursion in log space sums them. Pieces never span two words, so a text's
-probability is the product over its words and one end. The vocabulary's order
-gives the first weights, expected counts over all training words the next ones.
+recursion in log space sums them. Pieces never span two words, so words can be
+weighed one by one. The vocabulary's order gives the first weights; expected
+counts over the words seen once in training, which are what unseen words look
+like, give the next ones. Words of the training texts are arcs of the lattice as
+well: an arc over the whole word has its share of the training tokens, the
+pieces have the share that unseen words have (that of words seen once). A text's
+own words raise each other's probability: its marginal under a Dirichlet prior
+around those word probabilities, which doesn't depend on their order.
 
 Words travel as the vocabulary of a chunk of documents, not per document: a
 chunk asks for each of its words once, however often a word occurs.
@@ -25,6 +30,8 @@ from .tokens import tokenizer_path
 CHUNK_BYTES = 24 << 20
 CHUNKS = 48
 ROUNDS = 2
+#: Tokens that the prior of a text's word shares weighs as much as.
+ADAPT = 1000.0
 #: Expected count that every piece has besides.
 FLOOR = 0.01
 LONGEST = 16
@@ -104,10 +111,20 @@ def word_text(word: bytes) -> str:
     return word.decode("utf-8", "replace")
 
 
-def reweighted(expected: dict[str, float], pieces: Iterable[str], ends: int) -> tuple[dict[str, float], float]:
-    """New log weights of all pieces, and of the end."""
-    total = math.log(sum(expected.values()) + ends + 1 + FLOOR * 40_000)
-    return {p: math.log(expected.get(p, 0.0) + FLOOR) - total for p in pieces}, math.log(ends + 1) - total
+def reweighted(expected: dict[str, float], pieces: dict[str, float]) -> dict[str, float]:
+    """New log weights of all pieces."""
+    total = math.log(sum(expected.values()) + FLOOR * len(pieces))
+    return {p: math.log(expected.get(p, 0.0) + FLOOR) - total for p in pieces}
+
+
+def adapted(shares: Iterable[tuple[int, float]], prior: float) -> float:
+    """Log probability of a text whose words have (times, probability), its own shares integrated out."""
+    total, n = 0.0, 0
+    for times, p in shares:
+        a = prior * p
+        total += math.log(a) if times == 1 else math.lgamma(a + times) - math.lgamma(a) if a > 1e-9 else math.log(a) + math.lgamma(times)
+        n += times
+    return total - math.lgamma(prior + n) + math.lgamma(prior)
 
 
 def held_out() -> F.Column:
@@ -118,7 +135,7 @@ def _words(text: str | None) -> Counter:
     return Counter((text or "").encode().lower().split())
 
 
-def score(docs: DataFrame, rounds: int = ROUNDS, vocabulary_path: str | None = None) -> DataFrame:
+def score(docs: DataFrame, rounds: int = ROUNDS, adapt: float = ADAPT, vocabulary_path: str | None = None) -> DataFrame:
     """doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score for every row.
 
     Rows whose crc32(doc_id) modulo 5 is 1 are held out of all counts. Null and blank
@@ -145,9 +162,10 @@ def score(docs: DataFrame, rounds: int = ROUNDS, vocabulary_path: str | None = N
     asked = materialize(chunked.groupBy("chunk").applyInArrow(chunk_words, "chunk int, word binary, c long"))
     words = materialize(asked.groupBy("word").agg(F.sum("c").alias("c")))
     ends = size["train"] or 0
-    told = words.agg(F.sum("c").alias("n"), F.count_if(F.col("c") > 0).alias("v")).first()
+    told = words.agg(F.sum("c").alias("n"), F.count_if(F.col("c") > 0).alias("v"), F.count_if(F.col("c") == 1).alias("once")).first()
     n, v = (told["n"] or 0) + ends, told["v"] + (ends > 0)
-    weights, end = vocabulary(path), -10.0
+    unseen = (told["once"] + 1) / (n + 2)
+    weights = vocabulary(path)
     for _ in range(rounds):
         held = spark.sparkContext.broadcast(weights)  # one weight per piece of the vocabulary
 
@@ -158,9 +176,9 @@ def score(docs: DataFrame, rounds: int = ROUNDS, vocabulary_path: str | None = N
                     lattice.expect(word_text(word), c, into)
             yield pa.RecordBatch.from_arrays([pa.array(list(into), pa.string()), pa.array(list(into.values()), pa.float64())], ["piece", "n"])
 
-        sums = words.where("c > 0").mapInArrow(expected, "piece string, n double").groupBy("piece").agg(F.sum("n").alias("n"))
+        sums = words.where("c = 1").mapInArrow(expected, "piece string, n double").groupBy("piece").agg(F.sum("n").alias("n"))
         counts = {r["piece"]: r["n"] for r in sums.orderBy("piece").collect()}  # at most one row per piece of the vocabulary
-        weights, end = reweighted(counts, weights, ends)
+        weights = reweighted(counts, weights) if counts else weights
     held = spark.sparkContext.broadcast(weights)
 
     def marginals(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -174,18 +192,14 @@ def score(docs: DataFrame, rounds: int = ROUNDS, vocabulary_path: str | None = N
     bottom = math.log10(n + 0.5 * (v + 1)) if n + v else 0.0
 
     def chunk_scores(key: tuple, texts: pa.Table, told: pa.Table) -> pa.Table:
-        known = dict(zip(told.column("word").to_pylist(), zip(told.column("c").to_pylist(), told.column("p").to_pylist(), strict=True), strict=True))
+        known = {w: (c, (1 - unseen) * c / max(n, 1) + unseen * math.exp(max(p, -650.0))) for w, c, p in zip(*(told.column(x).to_pylist() for x in ("word", "c", "p")), strict=True)}
+        end = (ends, (1 - unseen) * (ends + 1) / (n + 1))
         out: tuple[list, ...] = ([], [], [], [])
         for text in texts.column("text").to_pylist():
             own = _words(text)
-            total = sum(own.values()) + 1
-            base, lattice, seen = math.log10(ends + 0.5) - bottom, end, int(ends > 0)
-            for word, times in own.items():
-                c, p = known[word]
-                base += times * (math.log10(c + 0.5) - bottom)
-                lattice += times * p
-                seen += times * (c > 0)
-            for column, value in zip(out, (total, seen, base, lattice / _LN10), strict=True):
+            held = [(times, *known[word]) for word, times in own.items()] + [(1, *end)]
+            base = sum(times * (math.log10(c + 0.5) - bottom) for times, c, _ in held)
+            for column, value in zip(out, (sum(own.values()) + 1, sum(t for t, c, _ in held if c), base, adapted(((t, p) for t, _, p in held), adapt) / _LN10), strict=True):
                 column.append(value)
         return pa.table([texts.column("doc_id"), texts.column("held_out"), *(pa.array(c, k) for c, k in zip(out, (pa.int64(), pa.int64(), pa.float64(), pa.float64()), strict=True))], ["doc_id", "held_out", "n_tokens", "n_known", "base_score", "score"])
 

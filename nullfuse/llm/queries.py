@@ -10,6 +10,7 @@ from .best_fit_packing import op5_best_fit_packing
 from .block_matrix_ann import ORACLE as op9_sql
 from .block_matrix_ann import op9_block_matrix_ann
 from .lattice_lm import op6_lattice_lm
+from .merge_dropout import op4_merge_dropout
 from .quality_rules import op1_line_frequency
 from .secret_scan import op2_secret_scan
 from .simhash_pivots import op3_simhash_pivots
@@ -19,8 +20,13 @@ from .window_dedup import op10_window_dedup
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    named = (op6_lattice_lm, op1_line_frequency, op9_block_matrix_ann, op2_secret_scan, op7_string_kernel_toxicity, op3_simhash_pivots, op5_best_fit_packing, op8_token_counts, op10_window_dedup)
-    return {f.__name__: f for f in named}
+    import corpus_pipeline
+
+    named = (
+        op1_line_frequency, op2_secret_scan, op3_simhash_pivots, op4_merge_dropout, op5_best_fit_packing,
+        op6_lattice_lm, op7_string_kernel_toxicity, op8_token_counts, op9_block_matrix_ann, op10_window_dedup,
+    )
+    return {**{f.__name__: f for f in named}, "pipeline": corpus_pipeline.run}
 
 
 def oracle_sql() -> dict[str, str]:
