@@ -30,10 +30,10 @@ VARIANTS = 4
 #: Longer words take their steps one by one.
 TOGETHER = 48
 MEMO = 300_000
-_NONE = np.int64(1) << 40
+_NONE = np.int32(2**31 - 1)
 _LETTER = 1 << 16  # a character without a piece
 _SPACE = "▁"
-_PART = re.compile(f"{_SPACE}*[^{_SPACE}]+|{_SPACE}+")
+_PART = re.compile(f"\n|{_SPACE}*[^{_SPACE}\n]+|{_SPACE}+")
 _K = [np.uint64(k) for k in (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9)]
 
 
@@ -50,19 +50,19 @@ class Pieces:
         self.id = {self.text[i]: i for i in normal}
         self.byte = [held.piece_to_id(f"<0x{b:02X}>") for b in range(256)]
         self.value = {i: b for b, i in enumerate(self.byte)}
-        if any(_SPACE in p.lstrip(_SPACE) for p in self.id):
+        if any(_SPACE in p.lstrip(_SPACE) or "\n" in p for p in self.id):
             raise ValueError("pieces of this vocabulary span words")
         pairs = [(self.id[p[:k]] << 17 | self.id[p[k:]], i) for p, i in self.id.items() for k in range(1, len(p)) if p[:k] in self.id and p[k:] in self.id]
         pairs.sort()
         self.keys = np.array([k for k, _ in pairs], np.int64)
-        self.made = np.array([i for _, i in pairs], np.int64)
+        self.made = np.array([i for _, i in pairs], np.int32)
         order = sorted(normal, key=lambda i: -held.get_score(i))
-        self.rank = np.zeros(n, np.int64)
+        self.rank = np.zeros(n, np.int32)
         self.rank[order] = np.arange(len(order))
 
     def merged(self, left: np.ndarray, right: np.ndarray) -> np.ndarray:
         """Piece of each pair, -1 for none."""
-        key = left << 17 | np.maximum(right, 0)
+        key = left.astype(np.int64) << 17 | np.maximum(right, 0)
         at = np.minimum(np.searchsorted(self.keys, key), len(self.keys) - 1)
         return np.where((self.keys[at] == key) & (left >= 0) & (right >= 0), self.made[at], -1)
 
@@ -112,20 +112,20 @@ def agenda(pieces: Pieces, word: str, key: np.uint64, limit: np.uint64) -> list[
     return [(ids[i], starts[i]) for i in range(len(ids)) if alive[i]]
 
 
-def together(pieces: Pieces, words: list[str], keys: np.ndarray, limit: np.uint64) -> list[list[tuple[int, int]]]:
-    """agenda() of many words of at most TOGETHER characters, in common steps."""
+def together(pieces: Pieces, words: list[str], keys: np.ndarray, limit: np.uint64) -> tuple[np.ndarray, np.ndarray]:
+    """The pieces that agenda() gives for words of at most TOGETHER characters, in common
+    steps: all pieces one after the other, and how many each word has."""
     width = max(map(len, words))
     n = len(words)
-    ids = np.full((n, width + 1), -1, np.int64)
-    for i, w in enumerate(words):
-        ids[i, : len(w)] = pieces.letters(w)
-    ids[ids == _LETTER] = _LETTER
-    starts = np.tile(np.arange(width + 1), (n, 1))
     lengths = np.fromiter(map(len, words), np.int64, n)
+    ids = np.full((n, width + 1), -1, np.int32)
+    get = pieces.id.get
+    ids[np.arange(width + 1) < lengths[:, None]] = [get(c, _LETTER) for w in words for c in w]
+    starts = np.tile(np.arange(width + 1, dtype=np.int32), (n, 1))
     made = pieces.merged(ids[:, :-1], ids[:, 1:])
     rank = np.where(made >= 0, pieces.rank[made], _NONE)
     row = np.arange(n)
-    out_ids, out_starts = np.full((n, width + 1), -1, np.int64), np.zeros((n, width + 1), np.int64)
+    out = np.full((n, width + 1), -1, np.int32)
     columns = np.arange(width + 1)
     key = keys.astype(np.uint64)
     while True:
@@ -134,7 +134,7 @@ def together(pieces: Pieces, words: list[str], keys: np.ndarray, limit: np.uint6
         live = rank[here, at] < _NONE
         if not live.all():
             done = ~live
-            out_ids[row[done]], out_starts[row[done]] = ids[done], starts[done]
+            out[row[done]] = ids[done]
             ids, starts, made, rank, row, key, lengths, at = (x[live] for x in (ids, starts, made, rank, row, key, lengths, at))
             here = np.arange(len(row))
         if not len(row):
@@ -166,7 +166,7 @@ def together(pieces: Pieces, words: list[str], keys: np.ndarray, limit: np.uint6
             new_made[lines[use], w[use]] = m[use]
             new_rank[lines[use], w[use]] = np.where(m >= 0, pieces.rank[m], _NONE)[use]
         made[go], rank[go] = new_made, new_rank
-    return [list(zip(i[i >= 0].tolist(), s[i >= 0].tolist(), strict=True)) for i, s in zip(out_ids, out_starts, strict=True)]
+    return out[out >= 0], (out >= 0).sum(1)
 
 
 class Encoder:
@@ -200,19 +200,27 @@ class Encoder:
             out += _PART.findall(run.replace(" ", _SPACE))
         return out
 
-    def learn(self, variant: int, new: list[str]) -> None:
-        memo = self.memo[variant]
-        key = self.keys[variant]
-        short = sorted((w for w in new if len(w) <= TOGETHER and w != "\0"), key=len)
-        for at in range(0, len(short), 20_000):
-            words = short[at : at + 20_000]
-            for word, made in zip(words, together(self.pieces, words, np.full(len(words), key), self.limit), strict=True):
-                memo[word] = self._pack(word, made)
-        for word in new:
-            if word == "\0":
-                memo[word] = np.array([self.pieces.byte[b] for b in _SPACE.encode()], "<u4").tobytes()
-            elif len(word) > TOGETHER:
-                memo[word] = self._pack(word, agenda(self.pieces, word, key, self.limit))
+    def learn(self, new: list[set[str]]) -> None:
+        """Encode the new words of all variants, those of like length together."""
+        known = self.pieces.id
+        short: list[tuple[str, int]] = []
+        for variant, words in enumerate(new):
+            memo, key = self.memo[variant], self.keys[variant]
+            for word in words:
+                if word == "\0":
+                    memo[word] = np.array([self.pieces.byte[b] for b in _SPACE.encode()], "<u4").tobytes()
+                elif len(word) <= TOGETHER and all(map(known.__contains__, word)):
+                    short.append((word, variant))
+                else:  # long, or with characters to spell in bytes
+                    memo[word] = self._pack(word, agenda(self.pieces, word, key, self.limit))
+        short.sort(key=lambda w: len(w[0]))
+        for at in range(0, len(short), 8192):
+            part = short[at : at + 8192]
+            made, sizes = together(self.pieces, [w for w, _ in part], self.keys[[v for _, v in part]], self.limit)
+            raw, start = made.astype("<u4").tobytes(), 0
+            for (word, variant), end in zip(part, (4 * np.cumsum(sizes)).tolist(), strict=True):
+                self.memo[variant][word] = raw[start:end]
+                start = end
 
     def encode(self, texts: list[str], doc_ids: list[int | None]) -> list[bytes]:
         if sum(map(len, self.memo)) > MEMO:
@@ -228,9 +236,7 @@ class Encoder:
             for w, v in zip(own, vs, strict=True):
                 if w not in self.memo[v]:
                     new[v].add(w)
-        for v, words in enumerate(new):
-            if words:
-                self.learn(v, list(words))
+        self.learn(new)
         memo = self.memo
         return [b"".join([memo[v][w] for w, v in zip(own, vs, strict=True)]) for own, vs in zip(split, chosen, strict=True)]
 
@@ -265,22 +271,22 @@ def decode(encoded: DataFrame, path: str | None = None) -> DataFrame:
 
 
 def round_trips(docs: DataFrame, dropout: float = DROPOUT, seed: int = SEED, variants: int = VARIANTS, path: str | None = None) -> DataFrame:
-    """doc_id, n_pieces, n_plain (pieces without dropout), ids_crc32, lossless (decoding gives the text) for every row."""
+    """doc_id, n_pieces, ids_crc32, lossless (decoding gives the text) for every row."""
 
     def own(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         at = path or tokenizer_path("piece_bpe_32k.model")
-        varied, plain = Encoder(at, dropout, seed, variants), Encoder(at, 0.0)
+        varied = Encoder(at, dropout, seed, variants)
         back = np.array([varied.pieces.text[i].replace(_SPACE, " ").encode() if i not in varied.pieces.value else bytes((varied.pieces.value[i],)) for i in range(len(varied.pieces.text))], object)
         for part in slices(batches):
             texts, doc_ids = texts_of(part), part.column("doc_id").to_pylist()
-            packed, whole = varied.encode(texts, doc_ids), plain.encode(texts, doc_ids)
+            packed = varied.encode(texts, doc_ids)
             same = [b"".join(back[np.frombuffer(b, "<u4")].tolist())[1:] == t.encode() for b, t in zip(packed, texts, strict=True)]
             yield pa.RecordBatch.from_arrays(
-                [part.column("doc_id"), *(pa.array(c, k) for c, k in (([len(b) // 4 for b in packed], pa.int64()), ([len(b) // 4 for b in whole], pa.int64()), ([zlib.crc32(b) for b in packed], pa.int64()), (same, pa.bool_())))],
-                ["doc_id", "n_pieces", "n_plain", "ids_crc32", "lossless"],
+                [part.column("doc_id"), *(pa.array(c, k) for c, k in (([len(b) // 4 for b in packed], pa.int64()), ([zlib.crc32(b) for b in packed], pa.int64()), (same, pa.bool_())))],
+                ["doc_id", "n_pieces", "ids_crc32", "lossless"],
             )
 
-    return ids_and_text(docs).mapInArrow(own, "doc_id long, n_pieces long, n_plain long, ids_crc32 long, lossless boolean")
+    return ids_and_text(docs).mapInArrow(own, "doc_id long, n_pieces long, ids_crc32 long, lossless boolean")
 
 
 def op4_merge_dropout(spark: SparkSession, sf_dir: str) -> DataFrame:
