@@ -37,7 +37,9 @@ DECAY = 0.6
 #: Longer words are read in overlapping windows of this length.
 WINDOW = 14
 THRESHOLD = 0.7
-MEMO = 400_000
+MEMO = 150_000
+#: Bytes of text scored at a time.
+SLICE = 1 << 20
 _CLASSES = 64
 #: Look-alikes read as letters (fixed values).
 _ALIKE = {"0": "o", "1": "i", "3": "e", "4": "a", "5": "s", "7": "t", "@": "a", "$": "s", "!": "i"}
@@ -196,7 +198,7 @@ def train(rows: list[tuple[str, int]]) -> dict:
     return model | {"slope": max(float(a), 1e-3), "shift": float(b)}
 
 
-def margins(model: dict, words: list[str], at_once: int = 20_000) -> np.ndarray:
+def margins(model: dict, words: list[str], at_once: int = 4_000) -> np.ndarray:
     """Decision values of words: the best of each word's windows."""
     out = np.full(len(words), -np.inf)
     order = sorted(range(len(words)), key=lambda i: len(words[i]))
@@ -251,7 +253,7 @@ def score(docs: DataFrame, model: dict, threshold: float = THRESHOLD) -> DataFra
 
     def own(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         scorer = Scorer(held.value)
-        for part in slices(batches):
+        for part in slices(batches, limit=SLICE):
             yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(scorer.scores(texts_of(part)), pa.float64())], ["doc_id", "score"])
 
     scored = ids_and_text(docs).mapInArrow(own, "doc_id long, score double")
@@ -265,7 +267,7 @@ def without_toxic(docs: DataFrame, model: dict, threshold: float = THRESHOLD) ->
 
     def keep(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         scorer = Scorer(held.value)
-        for part in slices(batches):
+        for part in slices(batches, limit=SLICE):
             yield part.filter(pa.array([s < threshold for s in scorer.scores(texts_of(part))], pa.bool_()))
 
     return docs.mapInArrow(keep, docs.schema) if own else docs
