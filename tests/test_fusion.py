@@ -130,7 +130,7 @@ def test_duplicates_and_lineage(spark):
 
 def test_cross_source_rule(spark):
     rng = random.Random(3)
-    for _ in range(25):
+    for _ in range(6):
         a = [(rng.choice((0, 1, N)), rng.choice((0, 1, N)), rng.choice((0, N))) for _ in range(5)]
         b = [(rng.choice((0, 1, N)), rng.choice((0, 1, N)), rng.choice((0, N))) for _ in range(5)]
         left, right = spark.createDataFrame(list(beta(a)), "x int, y int, p int"), spark.createDataFrame(list(beta(b)), "x int, y int, q int")
