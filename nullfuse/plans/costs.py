@@ -51,7 +51,7 @@ def profile(df: DataFrame, cols: Sequence[str]) -> dict[str, ColumnProfile]:
 def column_profiles(df: DataFrame, cols: Sequence[str]) -> DataFrame:
     """profile() as a DataFrame."""
     rows = [(p.name, p.n, p.n_distinct, p.n_null, p.max_frequency) for p in profile(df, cols).values()]
-    return df.sparkSession.createDataFrame(rows, "column string, n long, n_distinct long, n_null long, max_frequency long")
+    return df.sparkSession.createDataFrame(rows, "name string, n long, n_distinct long, n_null long, max_frequency long")
 
 
 def partition_cost(df: DataFrame, cols: Sequence[str], by: Sequence[str], within: Sequence[str] = ()) -> DataFrame:
