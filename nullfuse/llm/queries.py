@@ -6,8 +6,8 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
+from . import oracles
 from .best_fit_packing import op5_best_fit_packing
-from .block_matrix_ann import ORACLE as op9_sql
 from .block_matrix_ann import op9_block_matrix_ann
 from .lattice_lm import op6_lattice_lm
 from .merge_dropout import op4_merge_dropout
@@ -30,4 +30,4 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op9_block_matrix_ann": op9_sql}
+    return dict(oracles.SQL)

@@ -51,7 +51,7 @@ def _runs(docs: list[list[bytes]], hashes: WordHashes, width: int, gram: int):
 
 
 def _keys(part: pa.RecordBatch, docs: np.ndarray) -> list[pa.Array]:
-    return [part.column(c).take(pa.array(docs)) for c in ("doc_id", "version")]
+    return [part.column(c).take(pa.array(docs)) for c in ("doc_id", "__version")]
 
 
 def _signed(x: np.ndarray) -> pa.Array:
@@ -59,7 +59,7 @@ def _signed(x: np.ndarray) -> pa.Array:
 
 
 def repeated_spans(docs: DataFrame, width: int = WIDTH, gram: int = GRAM) -> DataFrame:
-    """doc_id, version, spans: the windows of each row of docs (doc_id, version,
+    """doc_id, __version, __spans: the windows of each row of docs (doc_id, __version,
     text) that also start in a document with a smaller doc_id, as an array of
     (first window, number of windows). Rows without any are left out."""
 
@@ -68,17 +68,17 @@ def repeated_spans(docs: DataFrame, width: int = WIDTH, gram: int = GRAM) -> Dat
         for part in slices(batches):
             doc, start, n, anchor, held, _ = _runs([t.split() for t in bytes_of(part)], hashes, width, gram)
             lanes = held[1] if held else (doc, doc)
-            yield pa.RecordBatch.from_arrays([*_keys(part, doc), *map(_signed, (anchor, *lanes)), pa.array(start, pa.int64()), pa.array(n, pa.int64())], ["doc_id", "version", "anchor", "lane_1", "lane_2", "start", "n"])
+            yield pa.RecordBatch.from_arrays([*_keys(part, doc), *map(_signed, (anchor, *lanes)), pa.array(start, pa.int64()), pa.array(n, pa.int64())], ["doc_id", "__version", "anchor", "lane_1", "lane_2", "start", "n"])
 
-    keyed = docs.where(F.col("doc_id").isNotNull()).select("doc_id", "version", "text")
-    every = materialize(keyed.mapInArrow(runs, "doc_id long, version long, anchor long, lane_1 long, lane_2 long, start long, n long"))
+    keyed = docs.where(F.col("doc_id").isNotNull()).select("doc_id", "__version", "text")
+    every = materialize(keyed.mapInArrow(runs, "doc_id long, __version long, anchor long, lane_1 long, lane_2 long, start long, n long"))
     shared = every.groupBy("anchor").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("high")).where("low < high").select("anchor")
     found = materialize(every.join(shared, "anchor", "left_semi"))
     same = ["anchor", "lane_1", "lane_2", "n"]
     first = found.groupBy(same).agg(F.min("doc_id").alias("first_doc"))
     varied = first.groupBy("anchor").agg(F.count("*").alias("forms")).where("forms > 1").select("anchor", F.lit(True).alias("varied"))
-    judged = materialize(found.join(first.join(varied, "anchor", "left"), same).select("doc_id", "version", "start", "n", (F.col("doc_id") > F.col("first_doc")).alias("gone"), "varied"))
-    opened = judged.where("not gone and varied").groupBy("doc_id", "version").agg(F.collect_list(F.struct("start", "n")).alias("spans"))  # at most a document's own
+    judged = materialize(found.join(first.join(varied, "anchor", "left"), same).select("doc_id", "__version", "start", "n", (F.col("doc_id") > F.col("first_doc")).alias("gone"), "varied"))
+    opened = judged.where("not gone and varied").groupBy("doc_id", "__version").agg(F.collect_list(F.struct("start", "n")).alias("__spans"))  # at most a document's own
 
     def windows(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hashes = WordHashes()
@@ -87,24 +87,24 @@ def repeated_spans(docs: DataFrame, width: int = WIDTH, gram: int = GRAM) -> Dat
             lanes = [Rolling(v.copy(), b) for v, b in zip(hashes.rows(texts).T, BASES, strict=True)]
             offset = np.cumsum([0, *map(len, texts)])
             doc, at = [], []
-            for i, spans in enumerate(part.column("spans").to_pylist()):
+            for i, spans in enumerate(part.column("__spans").to_pylist()):
                 own = np.concatenate([np.arange(s["start"], s["start"] + s["n"]) for s in spans])
                 doc.append(np.full(len(own), i))
                 at.append(own)
             doc, at = np.concatenate(doc), np.concatenate(at)
             from_ = at + offset[doc]
-            yield pa.RecordBatch.from_arrays([*_keys(part, doc), *(_signed(lane.of(from_, from_ + width)) for lane in lanes), pa.array(at, pa.int64())], ["doc_id", "version", "lane_1", "lane_2", "start"])
+            yield pa.RecordBatch.from_arrays([*_keys(part, doc), *(_signed(lane.of(from_, from_ + width)) for lane in lanes), pa.array(at, pa.int64())], ["doc_id", "__version", "lane_1", "lane_2", "start"])
 
-    loose = materialize(keyed.join(opened, ["doc_id", "version"]).mapInArrow(windows, "doc_id long, version long, lane_1 long, lane_2 long, start long"))
+    loose = materialize(keyed.join(opened, ["doc_id", "__version"]).mapInArrow(windows, "doc_id long, __version long, lane_1 long, lane_2 long, start long"))
     earliest = loose.groupBy("lane_1", "lane_2").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("high")).where("low < high")
-    single = loose.join(earliest, ["lane_1", "lane_2"]).where("doc_id > low").select("doc_id", "version", "start", F.lit(1).cast("long").alias("n"))
-    return judged.where("gone").select("doc_id", "version", "start", "n").union(single).groupBy("doc_id", "version").agg(F.collect_list(F.struct("start", "n")).alias("spans"))
+    single = loose.join(earliest, ["lane_1", "lane_2"]).where("doc_id > low").select("doc_id", "__version", "start", F.lit(1).cast("long").alias("n"))
+    return judged.where("gone").select("doc_id", "__version", "start", "n").union(single).groupBy("doc_id", "__version").agg(F.collect_list(F.struct("start", "n")).alias("__spans"))
 
 
 def _with_spans(docs: DataFrame, width: int, gram: int) -> DataFrame:
-    keyed = docs.withColumn("version", F.xxhash64(F.coalesce("text", F.lit(""))))
+    keyed = docs.withColumn("__version", F.xxhash64(F.coalesce("text", F.lit(""))))
     spans = repeated_spans(keyed, width, gram)
-    return keyed.join(spans, ["doc_id", "version"], "left")
+    return keyed.join(spans, ["doc_id", "__version"], "left")
 
 
 def _kept(words: list, spans: list[dict] | None, width: int) -> np.ndarray | None:
@@ -131,7 +131,7 @@ def window_removals(docs: DataFrame, width: int = WIDTH, gram: int = GRAM) -> Da
     def digest(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in slices(batches):
             rows: tuple[list, ...] = ([], [], [])
-            for text, spans in zip(bytes_of(part), part.column("spans").to_pylist(), strict=True):
+            for text, spans in zip(bytes_of(part), part.column("__spans").to_pylist(), strict=True):
                 words = text.split()
                 keep = _kept(words, spans, width)
                 left = words if keep is None else [words[i] for i in np.flatnonzero(keep)]
@@ -139,7 +139,7 @@ def window_removals(docs: DataFrame, width: int = WIDTH, gram: int = GRAM) -> Da
                     column.append(value)
             yield pa.RecordBatch.from_arrays([part.column("doc_id"), *map(pa.array, rows, (pa.int64(), pa.int64(), pa.string()))], ["doc_id", "n_words", "n_removed", "kept_sha256"])
 
-    joined = _with_spans(ids_and_text(docs), width, gram).select("doc_id", "text", "spans")
+    joined = _with_spans(ids_and_text(docs), width, gram).select("doc_id", "text", "__spans")
     return joined.mapInArrow(digest, "doc_id long, n_words long, n_removed long, kept_sha256 string")
 
 
@@ -156,7 +156,7 @@ def remove_repeated_windows(docs: DataFrame, width: int = WIDTH, gram: int = GRA
     def cut(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in slices(batches):
             texts: list[bytes | None] = part.column("text").cast(pa.binary()).to_pylist()
-            for i, spans in enumerate(part.column("spans").to_pylist()):
+            for i, spans in enumerate(part.column("__spans").to_pylist()):
                 if spans:
                     ends = [m.end() for m in word.finditer(texts[i])]
                     keep = _kept(ends, spans, width)
@@ -164,12 +164,12 @@ def remove_repeated_windows(docs: DataFrame, width: int = WIDTH, gram: int = GRA
                     texts[i] = b"".join([*pieces, texts[i][ends[-1] :]]).lstrip()
             at = part.schema.get_field_index("text")
             out = part.set_column(at, "text", pa.array(texts, pa.binary()).cast(pa.string()))
-            yield out.select([n for n in out.schema.names if n != "spans"])
+            yield out.select([n for n in out.schema.names if n != "__spans"])
 
     ship(docs.sparkSession)
     names = docs.columns
     own = docs.withColumn("doc_id", F.col("doc_id").cast("long"))
-    joined = _with_spans(own, width, gram).drop("version").select(*names, "spans")
+    joined = _with_spans(own, width, gram).drop("__version").select(*names, "__spans")
     done = joined.mapInArrow(cut, own.select(names).schema)
     return done.withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType)) if "n_chars" in names else done
 
