@@ -21,7 +21,7 @@ SELECT d.doc_id, CAST(len(w) AS BIGINT) AS n_words, CAST(len(w) - coalesce(k.n,
 FROM d LEFT JOIN k ON k.doc_id = d.doc_id
 """
 
-_LINE = r"trim(regexp_replace(regexp_replace(lower(x), '[0-9]', '0', 'g'), '[ \t-\r]+', ' ', 'g'))"
+_LINE = r"trim(regexp_replace(regexp_replace(lower(x), '[0-9]+', '0', 'g'), '[ \t-\r]+', ' ', 'g'))"
 LINE_FREQUENCY = rf"""
 WITH d AS (SELECT CAST(doc_id AS BIGINT) AS doc_id, coalesce(source, '') AS source, coalesce(text, '') AS text, {_WORDS} AS w FROM documents),
 i AS (SELECT doc_id, w, unnest(range(1, len(w) - 1)) AS i FROM d WHERE len(w) > 3),

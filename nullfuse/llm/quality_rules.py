@@ -1,6 +1,6 @@
 """Quality rules: lines that too many documents of a host share, and base measures.
 
-DataFrame functions only. Lines are normalised (lower case, digits as 0, white
+DataFrame functions only. Lines are normalised (lower case, numbers as 0, white
 space as one blank) and hashed; a document counts once per line and host, and
 equal documents count once. Lines above the limits go from all documents but the
 first that has them; a document of which too little is left is rejected.
@@ -62,7 +62,7 @@ def with_measures(docs: DataFrame) -> DataFrame:
 
 
 def normalised(line: Column) -> Column:
-    return F.trim(F.regexp_replace(F.regexp_replace(F.lower(line), "[0-9]", "0"), SPACE, " "))
+    return F.trim(F.regexp_replace(F.regexp_replace(F.lower(line), "[0-9]+", "0"), SPACE, " "))
 
 
 def rated(docs: DataFrame, max_share: float = MAX_SHARE, max_documents: int = MAX_DOCUMENTS, least_left: float = LEAST_LEFT) -> DataFrame:
