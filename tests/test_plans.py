@@ -115,3 +115,17 @@ def test_stream_equals_batch(spark, tmp_path):
     version = max(p["batchId"] for p in q.recentProgress if p["numInputRows"])
     whole = {tuple(x) for x in remove_subsumed(df.select("k", "a", "b"), method="pivot").collect()}
     assert {tuple(x) for x in sink.read(spark, version).collect()} == whole
+
+
+def test_keyed_state(spark, tmp_path):
+    rows = [("2024-01-01 00:00:00", 1, "a", N), ("2024-01-01 00:01:00", 1, "a", 2), ("2024-01-01 00:02:00", 1, "b", N), ("2024-01-01 00:02:00", 2, N, 3)]
+    schema = "at string, k int, a string, b int"
+    first = spark.createDataFrame(rows, schema).withColumn("ts", F.to_timestamp("at")).drop("at")
+    later = spark.createDataFrame([("2024-01-02 00:00:00", 3, "z", 1)], schema).withColumn("ts", F.to_timestamp("at")).drop("at")
+    last = spark.createDataFrame([("2024-01-03 00:00:00", 3, "z", 1)], schema).withColumn("ts", F.to_timestamp("at")).drop("at")
+    for part in (first, later, last):
+        part.coalesce(1).write.mode("append").parquet(f"{tmp_path}/in")
+    stream = spark.readStream.schema(first.schema).option("maxFilesPerTrigger", 1).parquet(f"{tmp_path}/in")
+    q = windows.keyed_maximal_set(stream, "ts", "k", ["a", "b"]).writeStream.format("memory").queryName("state").option("checkpointLocation", f"{tmp_path}/c").trigger(availableNow=True).start()
+    q.awaitTermination()
+    assert {tuple(x) for x in spark.table("state").where("k <> '3'").collect()} == {("1", "a", "2"), ("1", "b", N), ("2", N, "3")}
