@@ -29,11 +29,12 @@ SEED = 2026
 VARIANTS = 4
 #: Longer words take their steps one by one.
 TOGETHER = 48
-MEMO = 300_000
+MEMO = 900_000
 _NONE = np.int32(2**31 - 1)
 _LETTER = 1 << 16  # a character without a piece
 _SPACE = "▁"
-_PART = re.compile(f"\n|{_SPACE}*[^{_SPACE}\n]+|{_SPACE}+")
+_LETTERS = "A-Za-zÀ-ÖØ-öø-ÿ"
+
 _K = [np.uint64(k) for k in (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9)]
 
 
@@ -52,6 +53,10 @@ class Pieces:
         self.value = {i: b for b, i in enumerate(self.byte)}
         if any(_SPACE in p.lstrip(_SPACE) or "\n" in p for p in self.id):
             raise ValueError("pieces of this vocabulary span words")
+        # a letter and a mark that no piece joins part as well
+        stops = "".join(c for c in ".,!?" if not any(re.search(f"[{_LETTERS}]{re.escape(c)}", p) for p in self.id))
+        before = f"[^{_SPACE}\n]*?[{_LETTERS}](?=[{stops}])|" if stops else ""
+        self.part = re.compile(f"\n|{_SPACE}*(?:{before}[^{_SPACE}\n]+)|{_SPACE}+")
         pairs = [(self.id[p[:k]] << 17 | self.id[p[k:]], i) for p, i in self.id.items() for k in range(1, len(p)) if p[:k] in self.id and p[k:] in self.id]
         pairs.sort()
         self.keys = np.array([k for k, _ in pairs], np.int64)
@@ -197,7 +202,7 @@ class Encoder:
         for i, run in enumerate(runs):
             if i:
                 out.append("\0")
-            out += _PART.findall(run.replace(" ", _SPACE))
+            out += self.pieces.part.findall(run.replace(" ", _SPACE))
         return out
 
     def learn(self, new: list[set[str]]) -> None:
