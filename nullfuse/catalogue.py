@@ -370,7 +370,7 @@ def windowed_events(s: SparkSession, d: str) -> DataFrame:
     from nullfuse.sources.tables import table
     from nullfuse.streaming.windows import windowed_subsumption
 
-    events = table(s, d, "events").select(F.col("ts").cast("timestamp").alias("ts"), "user_id", "event_type", F.when(F.col("value") >= 10, F.floor("value")).alias("v"))
+    events = table(s, d, "events").select(F.col("ts").cast("timestamp_ntz").alias("ts"), "user_id", "event_type", F.when(F.col("value") >= 10, F.floor("value")).alias("v"))
     return windowed_subsumption(events, "ts", ["user_id"], ["event_type", "v"], "1 day").select(F.col("window_start").cast("timestamp_ntz").alias("day"), "user_id", "event_type", "v")
 
 
@@ -378,6 +378,46 @@ _EV = "SELECT DISTINCT CAST(date_trunc('day', ts) AS TIMESTAMP) AS day, CAST(use
 _add("windowed_events", windowed_events, f"WITH r AS ({_EV}) SELECT * FROM r t WHERE NOT EXISTS (SELECT 1 FROM r u WHERE u.day = t.day AND {oracle.below(['user_id', 'event_type', 'v'], ['user_id', 'event_type'])})")
 
 
+def sessionize_events(s: SparkSession, d: str) -> DataFrame:
+    """Each event with the number of its user's session; a session ends after a day without events."""
+    from pyspark.sql import Window
+
+    from nullfuse.sources.tables import table
+
+    w = Window.partitionBy("user_id").orderBy("ts", "event_id")
+    events = table(s, d, "events").select("event_id", "user_id", F.col("ts").cast("timestamp_ntz").alias("ts"))
+    fresh = events.withColumn("fresh", (F.col("ts") > F.lag("ts").over(w) + F.expr("interval 1 day")).cast("bigint"))
+    return fresh.select("event_id", "user_id", F.coalesce(F.sum("fresh").over(w.rowsBetween(Window.unboundedPreceding, 0)), F.lit(0)).alias("session"))
+
+
+_add(
+    "sessionize_events", sessionize_events,
+    "SELECT event_id, user_id, CAST(coalesce(sum(fresh) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW), 0) AS BIGINT) AS session "
+    "FROM (SELECT event_id, user_id, ts, (ts > lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) + INTERVAL 1 DAY)::INT AS fresh FROM events) e",
+)
+
+
+def beta_as_except(s: SparkSession, d: str) -> DataFrame:
+    """All tuples except the victims."""
+    r = load(s, d, "crm1").select(_CC).distinct()
+    named = r.withColumn("id", F.struct(*_CC))
+    victims = subsumption.explain_subsumed(named, _CC, "id").select("victim.*")
+    return r.exceptAll(victims.distinct())
+
+
+_add("beta_as_except", beta_as_except, _CRM_B)
+_add(
+    "unpivot_values",
+    lambda s, d: load(s, d, "crm2").unpivot(["prio", "st"], ["yr", "mo", "amt"], "name", "value").where("value is not null").groupBy("name").agg(F.count("*").alias("n"), F.count_distinct("value").alias("n_values")),
+    " UNION ALL ".join(f"SELECT '{c}' AS name, count({c}) AS n, count(DISTINCT {c}) AS n_values FROM ({duck(FIXTURES['crm2'].sql)}) x" for c in ("yr", "mo", "amt")),
+)
+_add(
+    "object_ids",
+    lambda s, d: complement.assign_object_id(load(s, d, "pages_meta"), ["host"]).groupBy("oid").agg(F.count("*").alias("n"), F.min("host").alias("host")).select("host", "n"),
+    f"SELECT min(host) AS host, count(*) AS n FROM ({duck(FIXTURES['pages_meta'].sql)}) x GROUP BY lower(trim(host))",
+)
+
+
 def entry(spark: SparkSession, sf_dir: str = "/root/testdata/sf0.001") -> DataFrame:
     """Minimum union of the people sources, rewritten and with chosen methods."""
     a, b = (algebra.Relation.of(x, not_null=("nk",)) for x in people(spark, sf_dir))
