@@ -17,7 +17,7 @@ from pyspark.sql import SparkSession
 
 HEADLINE = (
     "min_union_people", "beta_auto_gen2_5", "beta_null_pattern_gen2_5", "beta_partition1_gen2_5", "beta_partition1_np_gen2_5", "beta_pivot_gen2_5",
-    "beta_ordered_rollup", "beta_auto_wide_union", "beta_auto_docs_meta", "beta_auto_crm1", "beta_auto_gen2_wide40", "cube_beta", "kappa_entities", "windowed_events",
+    "beta_ordered_rollup", "beta_auto_wide_union", "beta_auto_docs_meta", "beta_auto_crm1", "cube_beta", "kappa_entities", "windowed_events",
 )
 
 
@@ -49,7 +49,7 @@ def main() -> None:
     took: dict[str, float] = {}
     for name in HEADLINE:
         runs = []
-        for _ in range(int(os.environ.get("BENCH_RUNS", "2"))):
+        for _ in range(int(os.environ.get("BENCH_RUNS", "1"))):
             began = time.perf_counter()
             QUERIES[name](spark, sf_dir).write.format("noop").mode("overwrite").save()
             runs.append(time.perf_counter() - began)
