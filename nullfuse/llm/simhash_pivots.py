@@ -165,14 +165,60 @@ def wide_fingerprints(docs: DataFrame, words: int, band_bits: int, bands: int) -
     return ids_and_text(docs).mapInArrow(own, "doc_id long, fp array<long>, keys array<long>")
 
 
-def near_duplicates(docs: DataFrame, words: int = 5, similarity: float = 0.8, recall: float = 0.97) -> DataFrame:
+#: Members of a crowded bucket that one task compares; larger buckets meet by pairs of salted blocks.
+BLOCK = 4096
+
+
+def spanning_links(ids: np.ndarray, lanes: np.ndarray, limit: int) -> tuple[np.ndarray, np.ndarray]:
+    """Links (a, b) that connect exactly what all pairs of rows at most ``limit`` bits apart connect.
+
+    A breadth-first walk: each row reached meets every row not yet reached.
+    """
+    a, b, left = [], [], np.arange(len(ids))
+    queue: list[int] = []
+    while len(left):
+        if not queue:
+            queue, left = [int(left[0])], left[1:]
+        i = queue.pop()
+        near = np.bitwise_count(lanes[left] ^ lanes[i]).sum(axis=1, dtype=np.int64) <= limit
+        if near.any():
+            reached = left[near]
+            a.append(np.full(len(reached), ids[i]))
+            b.append(ids[reached])
+            queue += reached.tolist()
+            left = left[~near]
+    none = np.zeros(0, np.int64)
+    return np.concatenate([none, *a]), np.concatenate([none, *b])
+
+
+def crowd_links(crowd: DataFrame, limit: int, block: int = BLOCK) -> DataFrame:
+    """Links (a, b) within the buckets of ``crowd`` (key, n members, id, fp): all members meet.
+
+    Members of a bucket of more than ``block`` are dealt into blocks, and every
+    two blocks meet in a task of their own.
+    """
+    blocks = F.ceil(F.col("n") / block).cast("int")
+    own = F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int")
+    others = F.when(F.col("blocks") > 1, F.filter(F.sequence(F.lit(0), F.col("blocks") - 1), lambda o: o != F.col("own"))).otherwise(F.array(F.lit(0)))
+    dealt = crowd.withColumn("blocks", blocks).withColumn("own", own).withColumn("other", F.explode(others))
+    dealt = dealt.select("key", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "id", "fp")
+
+    def meet(group: pa.Table) -> pa.Table:
+        lanes = group.column("fp").combine_chunks().flatten().to_numpy(zero_copy_only=False).view(np.uint64).reshape(-1, LANES)
+        return pa.table(dict(zip("ab", spanning_links(group.column("id").to_numpy(), lanes, limit), strict=True)))
+
+    return dealt.groupBy("key", "i", "j").applyInArrow(meet, "a long, b long")
+
+
+def near_duplicates(docs: DataFrame, words: int = 5, similarity: float = 0.8, recall: float = 0.97, paired: int = PAIRED) -> DataFrame:
     """(doc_id, keeper): every document that belongs to the group of an earlier one.
 
     Documents meet where sampled bits of wide fingerprints agree in a band; a
     band has about two bits more than the count needs to tell strangers apart,
-    and there are enough bands for ``recall`` at ``similarity``. A member meets
-    the least of its bucket only. A pair counts if the distance is at most what
-    the similarity gives on average and one standard deviation.
+    and there are enough bands for ``recall`` at ``similarity``. All members of a
+    bucket meet: as pairs in buckets of up to ``paired``, block by block in larger
+    ones. A pair counts if the distance is at most what the similarity gives on
+    average and one standard deviation.
     """
     rows = docs.select("doc_id").where("doc_id is not null").count()
     band_bits = max(16, math.ceil(math.log2(max(rows, 2))) + 2)
@@ -185,11 +231,15 @@ def near_duplicates(docs: DataFrame, words: int = 5, similarity: float = 0.8, re
     each = materialize(wide_fingerprints(docs.where("doc_id is not null"), words, band_bits, bands))
     distinct = materialize(each.groupBy("fp").agg(F.min("doc_id").alias("id"), F.min("keys").alias("keys")))
     keyed = distinct.select("id", F.col("fp")[0].alias("lane"), F.explode("keys").alias("key"))
-    least = keyed.groupBy("key").agg(F.min(F.struct("id", "lane")).alias("m"), F.count("*").alias("n")).where("n > 1").select("key", F.col("m.id").alias("low"), F.col("m.lane").alias("low_lane"))
-    met = keyed.join(least, "key").where((F.col("id") > F.col("low")) & (F.bit_count(F.col("lane").bitwiseXOR(F.col("low_lane"))) <= part)).select("id", "low").distinct()
+    buckets = materialize(keyed.groupBy("key").agg(F.collect_list(F.struct("id", "lane")).alias("m")).where(F.size("m") > 1))
+    later = lambda x: F.filter("m", lambda y: (y["id"] > x["id"]) & (F.bit_count(x["lane"].bitwiseXOR(y["lane"])) <= part))
+    pairs = F.flatten(F.transform("m", lambda x: F.transform(later(x), lambda y: F.struct(y["id"].alias("id"), x["id"].alias("low")))))
+    met = buckets.where(F.size("m") <= paired).select(F.explode(pairs).alias("p")).select("p.id", "p.low").distinct()
     x, y = distinct.select("id", F.col("fp").alias("x")), distinct.select(F.col("id").alias("low"), F.col("fp").alias("y"))
     apart = sum((F.bit_count(F.col("x")[i].bitwiseXOR(F.col("y")[i])) for i in range(1, LANES)), F.bit_count(F.col("x")[0].bitwiseXOR(F.col("y")[0])))
     links = met.join(x, "id").join(y, "low").where(apart <= limit).select(F.col("id").alias("a"), F.col("low").alias("b"))
+    members = buckets.where(F.size("m") > paired).select("key", F.size("m").alias("n"), F.explode("m.id").alias("id"))
+    links = links.union(crowd_links(members.join(distinct.select("id", "fp"), "id"), limit))
     roots = connected_components(links)
     named = each.join(distinct.select("fp", "id"), "fp").select("doc_id", "id")
     joined = named.join(roots.withColumnRenamed("node", "id"), "id", "left").select("doc_id", F.coalesce("root", "id").alias("keeper"))

@@ -231,6 +231,31 @@ def test_near_copies_go(spark):
     assert kept == set(range(40)) | {201}
 
 
+@pytest.mark.parametrize("paired", [64, 1])
+def test_near_copies_in_a_crowd_of_template_mates_go(spark, paired):
+    rng = random.Random(5)
+    some = lambda n: [f"w{rng.randrange(10**9)}" for _ in range(n)]
+    template, rows = some(300), []
+    for i in range(150):  # mates share a template; each of the later ones has a near copy
+        own = some(60)
+        rows.append((i, " ".join(template + own)))
+        if i >= 50:
+            rows.append((1000 + i, " ".join(template + own[:30] + some(1) + own[31:])))
+    found = {(r["doc_id"], r["keeper"]) for r in simhash_pivots.near_duplicates(spark.createDataFrame(rows, "doc_id long, text string"), similarity=0.95, paired=paired).collect()}
+    assert len(found & {(1000 + i, i) for i in range(50, 150)}) >= 97
+    assert all(d == k + 1000 for d, k in found)
+
+
+@pytest.mark.parametrize("block", [4096, 40])
+def test_every_pair_of_a_crowded_bucket_meets(spark, block):
+    rng = np.random.default_rng(3)
+    base = rng.integers(0, 2**63, (60, 8))
+    fps = np.concatenate([base, base ^ (1 << rng.integers(0, 60, (60, 8)))])  # each row has one near row, 8 bits off
+    rows = [(7, len(fps), i, [int(x) for x in fp]) for i, fp in enumerate(fps)]
+    found = simhash_pivots.crowd_links(spark.createDataFrame(rows, "key long, n int, id long, fp array<long>"), 8, block)
+    assert {tuple(sorted(r)) for r in found.collect()} == {(i, 60 + i) for i in range(60)}
+
+
 def test_secret_spans(docs, rows):
     import re
 
