@@ -29,11 +29,11 @@ BASE = (
     ("hex", re.compile(r"[0-9a-f]+"), 0, 24),
 )
 _HEX_RUN = re.compile(r"[0-9a-f]{24,}")
-#: Contexts that the method adds; group 1 is the value.
+#: Contexts that the method adds; group 1 is the value, to its end however long it is.
 CONTEXTS = (
-    ("guess", re.compile(r"""(?a:\b)(?i:pwd|pass|passphrase|passcode|credentials?|private_?key|access_?key|auth|client_?secret|pin|mot\x20de\x20passe|contrase(?:ñ|n)a|passwort|kennwort)(?a:\b)["']?\x20*(?:[:=]|\bis\b)\x20*["']?([^\s"'<>,;]{6,200})""")),
-    ("url", re.compile(r"""[A-Za-z][A-Za-z0-9+.-]{1,20}://[^\s/:@"']{1,100}:([^\s/@"']{6,200})@""")),
-    ("bearer", re.compile(r"""(?:Bearer|Basic)\x20+([A-Za-z0-9+/_.=-]{12,4000})""")),
+    ("guess", re.compile(r"""(?a:\b)(?i:pwd|pass|passphrase|passcode|credentials?|private_?key|access_?key|auth|client_?secret|pin|mot\x20de\x20passe|contrase(?:ñ|n)a|passwort|kennwort)(?a:\b)["']?\x20*(?:[:=]|\bis\b)\x20*["']?([^\s"'<>,;]{6,})""")),
+    ("url", re.compile(r"""[A-Za-z][A-Za-z0-9+.-]{1,20}://[^\s/:@"']+:([^\s/@"']{6,})@""")),
+    ("bearer", re.compile(r"""(?:Bearer|Basic)\x20+([A-Za-z0-9+/_.=-]{12,})""")),
 )
 #: A value is reported if log10 of its guesses is at least this.
 MIN_GUESSES = 8.0

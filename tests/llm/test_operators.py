@@ -275,6 +275,21 @@ def test_secret_spans(docs, rows):
     assert masked[14] == 'token = "[SECRET]" and [SECRET], password=[SECRET]'
 
 
+@pytest.mark.parametrize("n", [201, 4001, 20_000])
+def test_long_values_are_secret_to_their_end(spark, n):
+    rng = random.Random(n)
+    value = "".join(rng.choices("abcdefghijkmnpqrstuvwxyzABCDEFGHJKLMNPQRSTUVWXYZ23456789", k=n))
+    user = "u" * n
+    texts = [f"pwd: {value} end", f"see https://{user}:{value}@host/ end", f"Bearer {value} end"]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    spans = {r["doc_id"]: r["spans"].split(",") for r in secret_scan.find_secrets(docs).collect()}
+    for i, (kind, text) in enumerate(zip(("guess", "url", "bearer"), texts, strict=True)):
+        start = text.index(value)
+        assert f"{kind}:{start}:{start + n}" in spans[i]
+    masked = {r["doc_id"]: r["text"] for r in secret_scan.redact(docs).collect()}
+    assert masked == {0: "pwd: [SECRET] end", 1: f"see https://{user}:[SECRET]@host/ end", 2: "Bearer [SECRET] end"}
+
+
 def test_guess_cost_orders_values():
     cost = secret_scan.guess_cost
     assert cost("") == 0 and cost("password") < cost("password1") < cost("x7Gf92kLq0")
