@@ -2,16 +2,19 @@
 
 How many guesses a value takes is the least over all ways to cut it into known
 words, dates, repeats, keyboard walks and arbitrary rest: a dynamic programme
-over positions in log10. A value that would be guessed soon is a placeholder.
+over positions in log10. Words are ranked common parts of passwords, then the
+whole words of the public vocabularies. A value that would be guessed soon is a placeholder.
 """
 
 from __future__ import annotations
 
+import base64
 import hashlib
+import json
 import math
 import re
 from collections.abc import Iterable, Iterator
-
+from functools import cache
 
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
@@ -20,6 +23,7 @@ from pyspark.sql import functions as F
 from nullfuse.shipping import ship
 
 from .common import documents, ids_and_text, slices, texts_of
+from .tokens import tokenizer_path
 
 #: The base kinds (fixed values of the contract): pattern, group of the span, least length.
 _KEY = "(?:" + "|".join("".join(f"[{c.upper()}{c}]" if c.isalpha() else c for c in w) for w in ("password", "passwd", "secret", "token", "api_?key")) + ")"
@@ -51,8 +55,8 @@ WORDS = (
     "yellow blue green black white red none null true false your here insert placeholder redacted xxxx private public access client server database "
     "config local remote staging production release"
 ).split()
-_RANK = {w: i + 1 for i, w in enumerate(WORDS)}
-_LONGEST = max(map(len, WORDS))
+#: Vocabularies whose whole words follow, most common first; ranks count on.
+VOCABULARIES = ("byte_bpe_50k.tiktoken", "byte_bpe_multi_50k.tiktoken", "word_bpe_49k.json", "piece_bpe_32k.model")
 _ALIKE = str.maketrans("013457@$!", "oieastasi")
 _ROWS = ("1234567890", "qwertyuiop", "asdfghjkl", "zxcvbnm")
 _NEAR: dict[str, set[str]] = {}
@@ -62,6 +66,32 @@ for _r, _row in enumerate(_ROWS):
 _DATES = re.compile(r"(?:19|20)\d\d[-/._]?(?:0[1-9]|1[0-2])[-/._]?(?:0[1-9]|[12]\d|3[01])|(?:0[1-9]|[12]\d|3[01])[-/._]?(?:0[1-9]|1[0-2])[-/._]?(?:19|20)\d\d|(?:19|20)\d\d")
 
 
+def vocabulary_words(name: str) -> list[tuple[int, str]]:
+    """(rank, word) of a vocabulary's pieces that are whole words."""
+    path = tokenizer_path(name)
+    if name.endswith(".tiktoken"):
+        with open(path, "rb") as lines:
+            pieces = [(int(rank), base64.b64decode(piece).decode("utf-8", "replace")) for piece, rank in map(bytes.split, lines)]
+        return [(rank, piece[1:]) for rank, piece in pieces if piece.startswith(" ")]
+    if name.endswith(".json"):
+        with open(path, encoding="utf-8") as text:
+            return [(rank, piece.removesuffix("</w>")) for piece, rank in json.load(text)["model"]["vocab"].items() if piece.endswith("</w>")]
+    import sentencepiece
+
+    held = sentencepiece.SentencePieceProcessor(model_file=path)
+    return [(rank, piece[1:]) for rank, piece in enumerate(map(held.id_to_piece, range(held.get_piece_size()))) if piece.startswith("▁")]
+
+
+@cache
+def ranks() -> tuple[dict[str, int], int]:
+    """Rank of each known word of three letters or more, in lower case, and the length of the longest."""
+    words = sorted((rank, i, w.lower()) for i, name in enumerate(VOCABULARIES) for rank, w in vocabulary_words(name))
+    rank: dict[str, int] = {}
+    for w in [*WORDS, *(w for _, _, w in words if len(w) >= 3 and w.isalpha())]:
+        rank.setdefault(w, len(rank) + 1)
+    return rank, max(map(len, rank))
+
+
 def _alphabet(value: str) -> float:
     kinds = ((r"[a-z]", 26), (r"[A-Z]", 26), (r"[0-9]", 10), (r"[^A-Za-z0-9]", 33))
     if re.fullmatch(r"[0-9a-f]+", value):
@@ -72,14 +102,15 @@ def _alphabet(value: str) -> float:
 def guess_cost(value: str) -> float:
     """log10 of the guesses that the cheapest segmentation of the value takes."""
     n, low = len(value), value.lower()
+    known, longest = ranks()
     plain = low.translate(_ALIKE)
     each = math.log10(_alphabet(value)) if value else 0.0
     ending: list[list[tuple[int, float]]] = [[] for _ in range(n + 1)]
     for i in range(n):
-        for j in range(i + 3, min(n, i + _LONGEST) + 1):
-            rank = _RANK.get(low[i:j]) or _RANK.get(plain[i:j])
+        for j in range(i + 3, min(n, i + longest) + 1):
+            rank = known.get(low[i:j]) or known.get(plain[i:j])
             if rank:
-                changed = (value[i:j] != low[i:j]) + (low[i:j] not in _RANK)
+                changed = (value[i:j] != low[i:j]) + (low[i:j] not in known)
                 ending[j].append((i, math.log10(rank * 2**changed + 1)))
         j = i + 1
         while j < n and low[j] in _NEAR.get(low[j - 1], ()) :
@@ -133,7 +164,7 @@ def scan(text: str, min_guesses: float = MIN_GUESSES) -> tuple[list[tuple[str, i
                 if m.span(1) not in known:
                     cost = value_cost(m[1])
                     most = max(most, cost)
-                    if cost >= min_guesses and not m[1].isalpha():
+                    if cost >= min_guesses:
                         more.append((kind, *m.span(1)))
     return base, sorted(base + more, key=lambda s: (s[1], ORDER[s[0]])), most
 

@@ -290,6 +290,16 @@ def test_long_values_are_secret_to_their_end(spark, n):
     assert masked == {0: "pwd: [SECRET] end", 1: f"see https://{user}:[SECRET]@host/ end", 2: "Bearer [SECRET] end"}
 
 
+@pytest.mark.parametrize("value", ["kQzXvBnMwLpRtYhD", "kqzxvbnmwlprtyhd", "correcthorsebatterystaple"])
+def test_values_of_letters_alone_are_secret(value):
+    assert secret_scan.scan(f"pwd={value} end")[1] == [("guess", 4, 4 + len(value))]
+
+
+@pytest.mark.parametrize("value", ["well-known", "deactivated", "authentication", "necesario", "invalid."])
+def test_ordinary_words_are_no_secrets(value):
+    assert secret_scan.scan(f"the pin is {value} here")[1] == []
+
+
 def test_guess_cost_orders_values():
     cost = secret_scan.guess_cost
     assert cost("") == 0 and cost("password") < cost("password1") < cost("x7Gf92kLq0")
