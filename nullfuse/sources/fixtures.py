@@ -147,8 +147,8 @@ FIXTURES: dict[str, Fixture] = {
     "star_27": Fixture(
         _padded(
             [
-                (_own(_STAR_C), "{customer}"), (_own(_STAR_S), "{supplier}"), (_own(_STAR_P), "{part}"), (_own(_STAR_O), "{orders} WHERE o_orderkey % 10 = 0"),
-                (_own(_STAR_L), "{lineitem} WHERE l_orderkey % 40 = 0"), (_own({}, ("p_partkey", "p_brand")), "{part} WHERE p_partkey % 100 = 0"), (_own({}, ("o_orderkey", "o_custkey")), "{orders} WHERE o_orderkey % 500 = 0"),
+                (_own(_STAR_C), "{customer}"), (_own(_STAR_S), "{supplier}"), (_own(_STAR_P), "{part}"), (_own(_STAR_O), "{orders}"),
+                (_own(_STAR_L), "{lineitem}"), (_own({}, ("p_partkey", "p_brand")), "{part} WHERE p_partkey % 100 = 0"), (_own({}, ("o_orderkey", "o_custkey")), "{orders} WHERE o_orderkey % 500 = 0"),
             ],
             _STAR,
         ),
