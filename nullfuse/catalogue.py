@@ -167,7 +167,7 @@ _add(
     lambda s, d: complement.relation_graph(entities(s, d).groupBy("oid", *_EC).agg(F.min("tid").alias("tid")), _EC, "tid", ["oid"]),
     f"WITH r AS ({_ENT}) SELECT t.tid AS src, u.tid AS dst, 'subsumed_by' AS kind FROM r t JOIN r u ON t.oid = u.oid AND {oracle.below(_EC)} UNION ALL SELECT a.tid, b.tid, 'complements' FROM r a JOIN r b ON a.tid < b.tid AND {oracle.complementing(_EC, ['oid'])}",
 )
-_add("complement_union_people", lambda s, d: complement.complement_union(*(x.where("nk % 5 = 0") for x in people(s, d)), within=["nk"]).select(_PC), None)
+_add("complement_union_people", lambda s, d: complement.complement_union(*people(s, d), within=["nk"]).select(_PC), None)
 _add("fuse_entities", lambda s, d: complement.fuse([entities(s, d).where("tid % 2 = 0").select("oid", "seg", "nk", "bal"), entities(s, d).where("tid % 2 = 1").select("oid", "nk", "st", "prio")], "oid", how="subsume").select("oid", "seg", "nk", "bal", "st", "prio"),
      oracle.beta(f"SELECT oid, seg, nk, bal, NULL::VARCHAR AS st, NULL::VARCHAR AS prio FROM ({_ES}) a WHERE tid % 2 = 0 UNION SELECT oid, NULL, nk, NULL, st, prio FROM ({_ES}) b WHERE tid % 2 = 1", ["oid", "seg", "nk", "bal", "st", "prio"], ["oid"]))
 _add(

@@ -1,7 +1,10 @@
 """Queries on the given tables read whole tables, and agree with brute force."""
 
-from test_fusion import beta
+from collections import defaultdict
 
+from test_fusion import beta, complements
+
+from nullfuse import catalogue
 from nullfuse.operators import subsumption
 from nullfuse.sources.fixtures import FIXTURES, load, select
 
@@ -18,3 +21,29 @@ def test_star_reads_whole_tables(spark):
     want = beta(rows)
     assert 0 < len(want) < len(rows)
     assert {tuple(r) for r in subsumption.remove_subsumed(some, cols).collect()} == want
+
+
+def test_complement_union_takes_all_nations(spark):
+    a, b = catalogue.people(spark, SMALL)
+    groups = defaultdict(set)
+    for r in a.collect():
+        groups[r["nk"]].add((r["nk"], r["seg"], r["bal"], None))
+    for r in b.collect():
+        groups[r["nk"]].add((r["nk"], None, r["bal"], r["nm"]))
+    want = set()
+    for rows in groups.values():
+        rows = sorted(rows, key=repr)
+        near = {x: {y for y in rows if complements(x[1:], y[1:])} for x in rows}
+
+        def grow(held, free, out, near=near):
+            """Maximal sets by Bron and Kerbosch."""
+            if not free and not out:
+                want.add(tuple(next((x[c] for x in held if x[c] is not None), None) for c in range(4)))
+            for x in sorted(free, key=repr):
+                grow([*held, x], free & near[x], out & near[x])
+                free, out = free - {x}, out | {x}
+
+        grow([], set(rows), set())
+    got = [tuple(r) for r in catalogue.QUERIES["complement_union_people"](spark, SMALL).collect()]
+    assert set(got) == want
+    assert {r[0] for r in got} == set(groups)
