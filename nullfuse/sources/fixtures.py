@@ -124,13 +124,13 @@ FIXTURES: dict[str, Fixture] = {
     ),
     "crm2": Fixture(
         f"SELECT DISTINCT o_orderpriority AS prio, o_orderstatus AS st, {_when('o_orderkey % 3 = 0', 'CAST(year(o_orderdate) AS BIGINT)', 'yr')}, {_when('o_orderkey % 5 < 2', 'CAST(month(o_orderdate) AS BIGINT)', 'mo')}, "
-        f"{_when('o_orderkey % 7 < 2', _floor('o_totalprice / 10000'), 'amt')} FROM {{orders}} WHERE o_orderkey % 5 = 1 OR o_orderkey % 11 = 0",
+        f"{_when('o_orderkey % 7 < 2', _floor('o_totalprice / 10000'), 'amt')} FROM {{orders}}",
         ("prio", "st", "yr", "mo", "amt"), "prio",
     ),
     "crm3": Fixture(
         f"SELECT DISTINCT CAST(s_nationkey AS BIGINT) AS nk, r_name AS rg, {_when('s_suppkey % 3 = 0', _floor('s_acctbal / 1000'), 'bal')}, p_brand AS br, {_when('l_linenumber % 4 = 0', 'p_type', 'ty')}, "
         f"{_when('l_orderkey % 3 = 0', 'l_returnflag', 'rf')}, {_when('l_orderkey % 5 < 2', _floor('p_size / 10.0'), 'sz')}, CAST(NULL AS BIGINT) AS gap "
-        "FROM {lineitem} JOIN {supplier} ON l_suppkey = s_suppkey JOIN {part} ON l_partkey = p_partkey JOIN {nation} ON s_nationkey = n_nationkey JOIN {region} ON n_regionkey = r_regionkey WHERE l_orderkey % 17 = 0",
+        "FROM {lineitem} JOIN {supplier} ON l_suppkey = s_suppkey JOIN {part} ON l_partkey = p_partkey JOIN {nation} ON s_nationkey = n_nationkey JOIN {region} ON n_regionkey = r_regionkey",
         ("nk", "rg", "bal", "br", "ty", "rf", "sz", "gap"), "br",
     ),
     "wide_union": Fixture(
@@ -138,7 +138,7 @@ FIXTURES: dict[str, Fixture] = {
             [
                 ({"ck": "c_custkey", "nk": "c_nationkey", "seg": "c_mktsegment"}, "{customer}"),
                 ({"ck": "o_custkey", "ok": "o_orderkey", "st": "o_orderstatus", "pr": "o_orderpriority"}, "{orders}"),
-                ({"ck": "c_custkey", "nk": "c_nationkey", "seg": "c_mktsegment", "ok": "o_orderkey", "st": "o_orderstatus", "pr": "o_orderpriority", "pk": "l_partkey", "ln": "l_linenumber", "rf": "l_returnflag"}, "{lineitem} JOIN {orders} ON l_orderkey = o_orderkey JOIN {customer} ON o_custkey = c_custkey WHERE l_linenumber <= 2"),
+                ({"ck": "c_custkey", "nk": "c_nationkey", "seg": "c_mktsegment", "ok": "o_orderkey", "st": "o_orderstatus", "pr": "o_orderpriority", "pk": "l_partkey", "ln": "l_linenumber", "rf": "l_returnflag"}, "{lineitem} JOIN {orders} ON l_orderkey = o_orderkey JOIN {customer} ON o_custkey = c_custkey"),
             ],
             _WIDE,
         ),
@@ -176,7 +176,7 @@ FIXTURES: dict[str, Fixture] = {
     "entities": Fixture(
         f"SELECT CAST(o_orderkey AS BIGINT) AS tid, CAST(o_custkey AS BIGINT) AS oid, {_when('o_orderkey % 3 = 0', 'c_mktsegment', 'seg')}, {_when('o_orderkey % 4 = 1', 'CAST(c_nationkey AS BIGINT)', 'nk')}, "
         f"{_when('o_orderkey % 5 < 3', 'o_orderstatus', 'st')}, {_when('o_orderkey % 7 < 4', 'o_orderpriority', 'prio')}, {_when('o_orderkey % 2 = 0', _floor('c_acctbal / 1000'), 'bal')} "
-        "FROM {orders} JOIN {customer} ON o_custkey = c_custkey WHERE o_custkey % 10 = 0",
+        "FROM {orders} JOIN {customer} ON o_custkey = c_custkey",
         ("seg", "nk", "st", "prio", "bal"), "oid",
     ),
 }

@@ -47,3 +47,13 @@ def test_complement_union_takes_all_nations(spark):
     got = [tuple(r) for r in catalogue.QUERIES["complement_union_people"](spark, SMALL).collect()]
     assert set(got) == want
     assert {r[0] for r in got} == set(groups)
+
+
+def test_fixtures_read_whole_tables(spark):
+    joined = "FROM {orders} JOIN {customer} ON o_custkey = c_custkey"
+    assert load(spark, SMALL, "entities").count() == select(spark, SMALL, f"SELECT o_orderkey {joined}").count()
+    lines = select(spark, SMALL, "SELECT DISTINCT l_orderkey, l_partkey, l_linenumber, l_returnflag FROM {lineitem}")
+    assert load(spark, SMALL, "wide_union").where("ln is not null").count() == lines.count()
+    assert load(spark, SMALL, "crm2").select("prio", "st").distinct().count() == select(spark, SMALL, "SELECT DISTINCT o_orderpriority, o_orderstatus FROM {orders}").count()
+    brands = select(spark, SMALL, "SELECT DISTINCT s_nationkey, p_brand FROM {lineitem} JOIN {supplier} ON l_suppkey = s_suppkey JOIN {part} ON l_partkey = p_partkey")
+    assert load(spark, SMALL, "crm3").select("nk", "br").distinct().count() == brands.count()
