@@ -3,10 +3,10 @@
 Candidate merges of a word wait in an agenda, best score first, leftmost among
 equals. A candidate that comes up is skipped for good if a keyed hash of its
 place and piece is under the dropout rate, else it is merged and its new
-neighbours join. The key depends on the seed and on one of a few variants that
-a hash of document and word number chooses, so one word gets several
-segmentations and an encoding can be repeated anywhere. All words of a batch take
-their steps together in numpy.
+neighbours join. The key is a hash of seed, document and word number, so every
+occurrence draws anew and an encoding can be repeated anywhere. The steps of a
+word without skips are remembered: an occurrence that skips none of them gets
+the word's plain pieces, all others of a batch take their steps together in numpy.
 """
 
 from __future__ import annotations
@@ -26,7 +26,6 @@ from .words import mixed
 
 DROPOUT = 0.1
 SEED = 2026
-VARIANTS = 4
 #: Longer words take their steps one by one.
 TOGETHER = 48
 MEMO = 900_000
@@ -89,8 +88,8 @@ def _skip(key: np.ndarray, start: np.ndarray, end: np.ndarray, piece: np.ndarray
     return mixed(key ^ (start.astype(np.uint64) * _K[0]) ^ (end.astype(np.uint64) * _K[1]) ^ (piece.astype(np.uint64) * _K[2])) < limit
 
 
-def agenda(pieces: Pieces, word: str, key: np.uint64, limit: np.uint64) -> list[tuple[int, int]]:
-    """(piece, start) of one word, candidate by candidate."""
+def agenda(pieces: Pieces, word: str, key: np.uint64, limit: np.uint64, steps: list | None = None) -> list[tuple[int, int]]:
+    """(piece, start) of one word, candidate by candidate; each (start, end, piece) that comes up joins ``steps``."""
     ids = pieces.letters(word)
     starts, before, after = list(range(len(ids))), list(range(-1, len(ids) - 1)), list(range(1, len(ids) + 1))
     alive, ends, heap = [True] * len(ids), list(range(1, len(ids) + 1)), []
@@ -106,6 +105,8 @@ def agenda(pieces: Pieces, word: str, key: np.uint64, limit: np.uint64) -> list[
         _, i, j, a, b, m = heapq.heappop(heap)
         if not (alive[i] and alive[j] and after[i] == j and (ids[i], ids[j]) == (a, b)):
             continue
+        if steps is not None:
+            steps.append((starts[i], ends[j], m))
         if _skip(np.array([key]), np.array([starts[i]]), np.array([ends[j]]), np.array([m]), limit)[0]:
             continue
         ids[i], ends[i], alive[j], after[i] = m, ends[j], False, after[j]
@@ -117,9 +118,10 @@ def agenda(pieces: Pieces, word: str, key: np.uint64, limit: np.uint64) -> list[
     return [(ids[i], starts[i]) for i in range(len(ids)) if alive[i]]
 
 
-def together(pieces: Pieces, words: list[str], keys: np.ndarray, limit: np.uint64) -> tuple[np.ndarray, np.ndarray]:
+def together(pieces: Pieces, words: list[str], keys: np.ndarray, limit: np.uint64, steps: list | None = None) -> tuple[np.ndarray, np.ndarray]:
     """The pieces that agenda() gives for words of at most TOGETHER characters, in common
-    steps: all pieces one after the other, and how many each word has."""
+    steps: all pieces one after the other, and how many each word has. Rows (word, start,
+    end, piece) of what comes up join ``steps``."""
     width = max(map(len, words))
     n = len(words)
     lengths = np.fromiter(map(len, words), np.int64, n)
@@ -148,6 +150,8 @@ def together(pieces: Pieces, words: list[str], keys: np.ndarray, limit: np.uint6
         right = at + 1
         end = np.where(ids[here, np.minimum(right + 1, width)] >= 0, starts[here, np.minimum(right + 1, width)], lengths)
         end = np.where(right + 1 > width, lengths, end)
+        if steps is not None:
+            steps.append(np.stack([row, starts[here, at], end, piece], axis=1).astype(np.int32))
         skipped = _skip(key, starts[here, at], end, piece, limit)
         rank[here[skipped], at[skipped]] = _NONE
         go = np.flatnonzero(~skipped)
@@ -175,14 +179,24 @@ def together(pieces: Pieces, words: list[str], keys: np.ndarray, limit: np.uint6
 
 
 class Encoder:
-    """Ids of texts with a memo per variant of a word."""
+    """Ids of texts with a memo of the plain pieces and steps of a word.
 
-    def __init__(self, path: str, dropout: float = DROPOUT, seed: int = SEED, variants: int = VARIANTS):
-        self.pieces, self.variants = Pieces(path), variants if dropout else 1
+    ``keys`` and ``memo`` hold the occurrences of the last call that skip something: the key, and
+    the ids by word.
+    """
+
+    def __init__(self, path: str, dropout: float = DROPOUT, seed: int = SEED):
+        self.pieces = Pieces(path)
         self.limit = np.uint64(min(int(dropout * 2**64), 2**64 - 1))
         self.seed = np.uint64(seed)
-        self.keys = mixed(np.arange(1, self.variants + 1, dtype=np.uint64) * _K[0] + self.seed)
-        self.memo: list[dict[str, bytes]] = [{} for _ in range(self.variants)]
+        self.keys, self.memo = np.zeros(0, np.uint64), []
+        self.forget()
+
+    def forget(self) -> None:
+        self.at: dict[str, int] = {}
+        self.plain: list[bytes] = []
+        self.sizes: list[int] = []
+        self.steps = bytearray()
 
     def _pack(self, word: str, made: list[tuple[int, int]]) -> bytes:
         ids: list[int] = []
@@ -205,58 +219,85 @@ class Encoder:
             out += self.pieces.part.findall(run.replace(" ", _SPACE))
         return out
 
-    def learn(self, new: list[set[str]]) -> None:
-        """Encode the new words of all variants, those of like length together."""
+    def _made(self, words: list[str], keys: np.ndarray, limit: np.uint64, traced: bool = False) -> tuple[list[bytes], list[np.ndarray]]:
+        """Ids, and steps if traced, of words under their keys; those of like length together."""
         known = self.pieces.id
-        short: list[tuple[str, int]] = []
-        for variant, words in enumerate(new):
-            memo, key = self.memo[variant], self.keys[variant]
-            for word in words:
-                if word == "\0":
-                    memo[word] = np.array([self.pieces.byte[b] for b in _SPACE.encode()], "<u4").tobytes()
-                elif len(word) <= TOGETHER and all(map(known.__contains__, word)):
-                    short.append((word, variant))
-                else:  # long, or with characters to spell in bytes
-                    memo[word] = self._pack(word, agenda(self.pieces, word, key, self.limit))
-        short.sort(key=lambda w: len(w[0]))
-        for at in range(0, len(short), 8192):
-            part = short[at : at + 8192]
-            made, sizes = together(self.pieces, [w for w, _ in part], self.keys[[v for _, v in part]], self.limit)
+        none = np.zeros((0, 3), np.int32)
+        ids, steps, short = [b""] * len(words), [none] * len(words), []
+        for i, word in enumerate(words):
+            if word == "\0":
+                ids[i] = np.array([self.pieces.byte[b] for b in _SPACE.encode()], "<u4").tobytes()
+            elif len(word) <= TOGETHER and all(map(known.__contains__, word)):
+                short.append(i)
+            else:  # long, or with characters to spell in bytes
+                own: list = []
+                ids[i] = self._pack(word, agenda(self.pieces, word, keys[i], limit, own))
+                steps[i] = np.array(own, np.int32).reshape(-1, 3)
+        short.sort(key=lambda i: len(words[i]))
+        for first in range(0, len(short), 8192):
+            part = short[first : first + 8192]
+            own = [] if traced else None
+            made, sizes = together(self.pieces, [words[i] for i in part], keys[part], limit, own)
             raw, start = made.astype("<u4").tobytes(), 0
-            for (word, variant), end in zip(part, (4 * np.cumsum(sizes)).tolist(), strict=True):
-                self.memo[variant][word] = raw[start:end]
+            for i, end in zip(part, (4 * np.cumsum(sizes)).tolist(), strict=True):
+                ids[i] = raw[start:end]
                 start = end
+            if own:
+                rows = np.concatenate(own)
+                rows = rows[np.argsort(rows[:, 0], kind="stable")]
+                cuts = np.searchsorted(rows[:, 0], np.arange(len(part) + 1)).tolist()
+                for k, i in enumerate(part):
+                    steps[i] = rows[cuts[k] : cuts[k + 1], 1:]
+        return ids, steps
+
+    def learn(self, new: list[str]) -> None:
+        """Plain pieces and steps of new words."""
+        ids, steps = self._made(new, np.zeros(len(new), np.uint64), np.uint64(0), traced=True)
+        for word, plain, own in zip(new, ids, steps, strict=True):
+            self.at[word] = len(self.plain)
+            self.plain.append(plain)
+            self.sizes.append(len(own))
+            self.steps += np.ascontiguousarray(own).tobytes()
 
     def encode(self, texts: list[str], doc_ids: list[int | None]) -> list[bytes]:
-        if sum(map(len, self.memo)) > MEMO:
-            for memo in self.memo:
-                memo.clear()
+        if len(self.at) > MEMO:
+            self.forget()
         split = [self.parts(t) for t in texts]
-        chosen = []
-        for own, doc_id in zip(split, doc_ids, strict=True):
-            start = mixed(np.array([(doc_id or 0) & (2**64 - 1)], np.uint64) ^ self.seed)
-            chosen.append((mixed(start + np.arange(len(own), dtype=np.uint64)) % np.uint64(self.variants)).tolist())
-        new: list[set[str]] = [set() for _ in self.memo]
-        for own, vs in zip(split, chosen, strict=True):
-            for w, v in zip(own, vs, strict=True):
-                if w not in self.memo[v]:
-                    new[v].add(w)
-        self.learn(new)
-        memo = self.memo
-        return [b"".join([memo[v][w] for w, v in zip(own, vs, strict=True)]) for own, vs in zip(split, chosen, strict=True)]
-
-
-def encode(docs: DataFrame, dropout: float = DROPOUT, seed: int = SEED, variants: int = VARIANTS, path: str | None = None) -> DataFrame:
+        flat = [w for own in split for w in own]
+        self.learn(sorted({w for w in flat if w not in self.at}))
+        at = np.fromiter(map(self.at.__getitem__, flat), np.int64, len(flat))
+        starts = mixed(np.array([(i or 0) & (2**64 - 1) for i in doc_ids], np.uint64) ^ self.seed)
+        keys = np.concatenate([np.zeros(0, np.uint64), *(mixed(mixed(start + np.arange(len(own), dtype=np.uint64)) * _K[0] + self.seed) for start, own in zip(starts, split, strict=True))])
+        sizes = np.array(self.sizes, np.int64)
+        first, steps = np.cumsum(sizes) - sizes, np.frombuffer(bytes(self.steps), np.int32).reshape(-1, 3)
+        skips = np.zeros(len(flat), bool)
+        for low in range(0, len(flat) if self.limit else 0, 100_000):
+            own = at[low : low + 100_000]
+            n = sizes[own]
+            which = np.repeat(np.arange(len(own)), n)
+            step = steps[np.arange(len(which)) + np.repeat(first[own] - np.cumsum(n) + n, n)]
+            skips[low + which[_skip(keys[low + which], step[:, 0], step[:, 1], step[:, 2], self.limit)]] = True
+        ids = list(map(self.plain.__getitem__, at.tolist()))
+        some = np.flatnonzero(skips)
+        words, self.keys = [flat[i] for i in some], keys[some]
+        made = self._made(words, self.keys, self.limit)[0]
+        self.memo = [{w: x} for w, x in zip(words, made, strict=True)]
+        for i, x in zip(some.tolist(), made, strict=True):
+            ids[i] = x
+        ends = np.cumsum([0, *map(len, split)]).tolist()
+        return [b"".join(ids[a:b]) for a, b in zip(ends, ends[1:], strict=False)]
+
+
+def encode(docs: DataFrame, dropout: float = DROPOUT, seed: int = SEED, path: str | None = None) -> DataFrame:
     """doc_id, ids (array<int>) for every row; dropout 0 gives the library's encoding.
 
-    Null and empty text has no ids; a null doc_id counts as 0 for the choice of
-    variants; repeated rows are encoded alike; extra columns are not read; an empty
+    Null and empty text has no ids; a null doc_id counts as 0 for the keys; repeated rows are encoded alike; extra columns are not read; an empty
     table gives an empty result. A literal ▁ is spelled in bytes, so that decoding
     gives it back.
     """
 
     def own(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encoder = Encoder(path or tokenizer_path("piece_bpe_32k.model"), dropout, seed, variants)
+        encoder = Encoder(path or tokenizer_path("piece_bpe_32k.model"), dropout, seed)
         for part in slices(batches):
             packed = encoder.encode(texts_of(part), part.column("doc_id").to_pylist())
             yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array([np.frombuffer(b, "<i4") for b in packed], pa.list_(pa.int32()))], ["doc_id", "ids"])
@@ -275,12 +316,12 @@ def decode(encoded: DataFrame, path: str | None = None) -> DataFrame:
     return encoded.select("doc_id", "ids").mapInArrow(own, "doc_id long, text string")
 
 
-def round_trips(docs: DataFrame, dropout: float = DROPOUT, seed: int = SEED, variants: int = VARIANTS, path: str | None = None) -> DataFrame:
+def round_trips(docs: DataFrame, dropout: float = DROPOUT, seed: int = SEED, path: str | None = None) -> DataFrame:
     """doc_id, n_pieces, ids_crc32, lossless (decoding gives the text) for every row."""
 
     def own(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         at = path or tokenizer_path("piece_bpe_32k.model")
-        varied = Encoder(at, dropout, seed, variants)
+        varied = Encoder(at, dropout, seed)
         back = np.array([varied.pieces.text[i].replace(_SPACE, " ").encode() if i not in varied.pieces.value else bytes((varied.pieces.value[i],)) for i in range(len(varied.pieces.text))], object)
         for part in slices(batches):
             texts, doc_ids = texts_of(part), part.column("doc_id").to_pylist()

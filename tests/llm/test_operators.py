@@ -351,6 +351,16 @@ def test_merge_dropout(docs, rows):
                 assert e._pack(w, merge_dropout.agenda(e.pieces, w, e.keys[v], e.limit)) == ids
 
 
+def test_every_occurrence_draws_its_own_merges():
+    e = merge_dropout.Encoder(tokens.tokenizer_path("piece_bpe_32k.model"))
+    e.encode(["something"], [0])
+    steps, made, skipped = len(e.steps) // 12, set(), 0
+    for i in range(2000):
+        made.add(e.encode(["something"], [i])[0])
+        skipped += len(e.memo)
+    assert abs(skipped / 2000 - (1 - 0.9**steps)) < 0.05 and len(made) > 4
+
+
 def test_lattice_sums_all_segmentations():
     weights = {"▁": -1.0, "a": -2.0, "b": -2.5, "ab": -1.5, "▁a": -1.2, "▁ab": -3.0, **{f"<0x{b:02X}>": -6.0 for b in range(256)}}
     lattice = lattice_lm.Lattice(weights)
