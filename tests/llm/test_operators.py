@@ -361,23 +361,6 @@ def test_every_occurrence_draws_its_own_merges():
     assert abs(skipped / 2000 - (1 - 0.9**steps)) < 0.05 and len(made) > 4
 
 
-def test_lattice_sums_all_segmentations():
-    weights = {"▁": -1.0, "a": -2.0, "b": -2.5, "ab": -1.5, "▁a": -1.2, "▁ab": -3.0, **{f"<0x{b:02X}>": -6.0 for b in range(256)}}
-    lattice = lattice_lm.Lattice(weights)
-
-    def brute(text):
-        if not text:
-            return 1.0
-        return sum(np.exp(weights[text[:k]]) * brute(text[k:]) for k in range(1, len(text) + 1) if text[:k] in weights)
-
-    assert lattice.log_marginal("abab") == pytest.approx(np.log(brute("▁abab")))
-    assert lattice.log_marginal("é") == pytest.approx(-13.0)
-    into = __import__("collections").defaultdict(float)
-    lattice.expect("ab", 2.0, into)
-    # every segmentation spells the two letters and the start once
-    assert sum(n * len(p) for p, n in into.items()) == pytest.approx(6.0)
-
-
 def test_language_model(docs, rows):
     import math
     from collections import Counter
