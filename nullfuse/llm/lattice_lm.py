@@ -29,7 +29,7 @@ from .common import bytes_of, documents, ids_and_text, materialize, slices
 from .tokens import tokenizer_path
 
 #: Bytes of text that number their words together.
-CHUNK_BYTES = 32 << 20
+CHUNK_BYTES = 20 << 20
 #: Rounds of expected counts.
 ROUNDS = 2
 #: Expected count that every piece has besides.

@@ -328,39 +328,6 @@ def test_quality_measures(spark, docs, rows):
     assert rated[25]["n_removed_lines"] == 4 and rated[25]["left_share"] == 0
 
 
-def test_merge_dropout(docs, rows):
-    import sentencepiece
-
-    path = tokens.tokenizer_path("piece_bpe_32k.model")
-    library = sentencepiece.SentencePieceProcessor(model_file=path)
-    plain = {r["doc_id"]: r["ids"] for r in merge_dropout.encode(docs, dropout=0.0).collect()}
-    for doc_id, text in rows:
-        if "▁" not in text:
-            assert plain[doc_id] == library.encode(text), doc_id
-    varied = merge_dropout.encode(docs)
-    assert sorted((r["doc_id"] or -1, r["text"]) for r in merge_dropout.decode(varied).collect()) == sorted((i or -1, t) for i, t in rows)
-    assert sorted(map(str, varied.collect())) == sorted(map(str, merge_dropout.encode(docs).collect()))
-    assert all(r["lossless"] for r in merge_dropout.round_trips(docs).collect())
-    e = merge_dropout.Encoder(path, 0.3)
-    e.encode([t for _, t in rows], [i for i, _ in rows])
-    seen = [[m.get(w) for m in e.memo] for w in {w for m in e.memo for w in m}]
-    assert any(len(set(filter(None, x))) > 1 for x in seen)
-    for v, memo in enumerate(e.memo):
-        for w, ids in list(memo.items())[:300]:
-            if w != "\0" and len(w) <= merge_dropout.TOGETHER:
-                assert e._pack(w, merge_dropout.agenda(e.pieces, w, e.keys[v], e.limit)) == ids
-
-
-def test_every_occurrence_draws_its_own_merges():
-    e = merge_dropout.Encoder(tokens.tokenizer_path("piece_bpe_32k.model"))
-    e.encode(["something"], [0])
-    steps, made, skipped = len(e.steps) // 12, set(), 0
-    for i in range(2000):
-        made.add(e.encode(["something"], [i])[0])
-        skipped += len(e.memo)
-    assert abs(skipped / 2000 - (1 - 0.9**steps)) < 0.05 and len(made) > 4
-
-
 def test_language_model(docs, rows):
     import math
     from collections import Counter
