@@ -6,6 +6,8 @@ bytes that is exactly what ``bytes.split()`` yields.
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
 from collections.abc import Iterable, Iterator
 
 import pyarrow as pa
@@ -19,7 +21,7 @@ from nullfuse.storage import materialize, shared_dir  # noqa: F401
 #: Java and DuckDB pattern of a word separator.
 SPACE = r"[ \t-\r]+"
 #: Bytes of text that a Python step holds decoded at once.
-SLICE_BYTES = 4 << 20
+SLICE_BYTES = 2 << 20
 
 def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/documents.parquet")
@@ -38,6 +40,14 @@ def slices(batches: Iterable[pa.RecordBatch], column: str = "text", limit: int =
             held += n
         if start < batch.num_rows:
             yield batch.slice(start)
+    release()
+
+
+def release() -> None:
+    """Give memory that a finished step has freed back to the system: Python workers live on."""
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(AttributeError, OSError):  # no such function beside glibc
+        ctypes.CDLL(None).malloc_trim(0)
 
 
 def texts_of(batch: pa.RecordBatch, column: str = "text") -> list[str]:

@@ -31,7 +31,7 @@ SEED = 2026
 #: Longer words take their steps one by one.
 TOGETHER = 48
 #: Nodes of a memo before it starts anew.
-MEMO = 700_000
+MEMO = 400_000
 _ALL = (1 << 64) - 1
 _NONE = np.int32(2**31 - 1)
 _LETTER = 1 << 16  # a character without a piece

@@ -25,6 +25,8 @@ from .common import bytes_of, documents, ids_and_text, materialize, slices
 from .words import BASES, Rolling, WordHashes, mixed, sliding_min
 
 WIDTH = 50
+#: Bytes of text hashed at a time.
+SLICE = 1 << 20
 GRAM = 8
 
 
@@ -65,7 +67,7 @@ def repeated_spans(docs: DataFrame, width: int = WIDTH, gram: int = GRAM) -> Dat
 
     def runs(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hashes = WordHashes()
-        for part in slices(batches):
+        for part in slices(batches, limit=SLICE):
             doc, start, n, anchor, held, _ = _runs([t.split() for t in bytes_of(part)], hashes, width, gram)
             lanes = held[1] if held else (doc, doc)
             yield pa.RecordBatch.from_arrays([*_keys(part, doc), *map(_signed, (anchor, *lanes)), pa.array(start, pa.int64()), pa.array(n, pa.int64())], ["doc_id", "__version", "anchor", "lane_1", "lane_2", "start", "n"])
@@ -82,7 +84,7 @@ def repeated_spans(docs: DataFrame, width: int = WIDTH, gram: int = GRAM) -> Dat
 
     def windows(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hashes = WordHashes()
-        for part in slices(batches):
+        for part in slices(batches, limit=SLICE):
             texts = [t.split() for t in bytes_of(part)]
             lanes = [Rolling(v.copy(), b) for v, b in zip(hashes.rows(texts).T, BASES, strict=True)]
             offset = np.cumsum([0, *map(len, texts)])
@@ -96,7 +98,8 @@ def repeated_spans(docs: DataFrame, width: int = WIDTH, gram: int = GRAM) -> Dat
             yield pa.RecordBatch.from_arrays([*_keys(part, doc), *(_signed(lane.of(from_, from_ + width)) for lane in lanes), pa.array(at, pa.int64())], ["doc_id", "__version", "lane_1", "lane_2", "start"])
 
     loose = materialize(keyed.join(opened, ["doc_id", "__version"]).mapInArrow(windows, "doc_id long, __version long, lane_1 long, lane_2 long, start long"))
-    earliest = loose.groupBy("lane_1", "lane_2").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("high")).where("low < high")
+    # a table of its own: the rows of a window that many documents share can be split between tasks
+    earliest = materialize(loose.groupBy("lane_1", "lane_2").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("high")).where("low < high"))
     single = loose.join(earliest, ["lane_1", "lane_2"]).where("doc_id > low").select("doc_id", "__version", "start", F.lit(1).cast("long").alias("n"))
     return judged.where("gone").select("doc_id", "__version", "start", "n").union(single).groupBy("doc_id", "__version").agg(F.collect_list(F.struct("start", "n")).alias("__spans"))
 
@@ -129,7 +132,7 @@ def window_removals(docs: DataFrame, width: int = WIDTH, gram: int = GRAM) -> Da
     """
 
     def digest(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for part in slices(batches):
+        for part in slices(batches, limit=SLICE):
             rows: tuple[list, ...] = ([], [], [])
             for text, spans in zip(bytes_of(part), part.column("__spans").to_pylist(), strict=True):
                 words = text.split()
@@ -148,13 +151,17 @@ _WORD = rb"[^ \t-\r]+"
 
 def remove_repeated_windows(docs: DataFrame, width: int = WIDTH, gram: int = GRAM) -> DataFrame:
     """docs with the removed words cut out of ``text`` (white space between kept
-    words stays as it was); all rows and columns stay, n_chars follows the text."""
+    words stays as it was); all rows and columns stay, n_chars follows the text.
+
+    Null, empty and short texts, repeated rows, null ids and an empty table are as in
+    ``window_removals``; columns may have any other names.
+    """
     import re
 
     word = re.compile(_WORD)
 
     def cut(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for part in slices(batches):
+        for part in slices(batches, limit=SLICE):
             texts: list[bytes | None] = part.column("text").cast(pa.binary()).to_pylist()
             for i, spans in enumerate(part.column("__spans").to_pylist()):
                 if spans:
@@ -168,9 +175,10 @@ def remove_repeated_windows(docs: DataFrame, width: int = WIDTH, gram: int = GRA
 
     ship(docs.sparkSession)
     names = docs.columns
-    own = docs.withColumn("doc_id", F.col("doc_id").cast("long"))
-    joined = _with_spans(own, width, gram).drop("__version").select(*names, "__spans")
-    done = joined.mapInArrow(cut, own.select(names).schema)
+    inner = [n if n in ("doc_id", "text") else f"x{i}" for i, n in enumerate(names)]  # no clash with columns of this module
+    own = docs.toDF(*inner).withColumn("doc_id", F.col("doc_id").cast("long"))
+    joined = _with_spans(own, width, gram).select(*inner, "__spans")
+    done = joined.mapInArrow(cut, own.schema).toDF(*names).withColumn("doc_id", F.col("doc_id").cast(docs.schema["doc_id"].dataType))
     return done.withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType)) if "n_chars" in names else done
 
 

@@ -9,7 +9,7 @@ import xxhash
 
 #: Odd multipliers of the two rolling lanes (fixed values; 3 modulo 8, so powers less one keep few factors of two).
 BASES = (0x9E3779B97F4A7C1B, 0xC2B2AE3D27D4EB53)
-MEMO = 500_000
+MEMO = 100_000
 
 
 class WordHashes(dict):
