@@ -25,7 +25,9 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import documents, ids_and_text, slices, texts_of
+from nullfuse.shipping import ship
+
+from .common import documents, ids_and_text, release, slices, texts_of
 
 #: Labelled documents used for training at most, chosen by a hash of doc_id.
 TRAINING_DOCUMENTS = 6000
@@ -84,25 +86,44 @@ def triples(codes: np.ndarray) -> Iterator[tuple[np.ndarray, float]]:
                 yield np.where(c > 0, (codes[:, at] * _CLASSES + codes[:, at + j]) * _CLASSES + c, 0), DECAY ** (k + 1)
 
 
+def lengths(codes: np.ndarray) -> np.ndarray:
+    """Length of each row's vector of triples: a triple's component sums the weights of all its placings."""
+    columns, n = codes.shape[1], len(codes)
+    spans = [(at, j, k) for at in range(columns - 2) for _, j, k in _OFFSETS if at + k < columns]
+    if not spans:
+        return np.zeros(n)
+    keys = np.empty((n, len(spans)), np.int32)
+    for p, (at, j, k) in enumerate(spans):
+        c = codes[:, at + k]
+        keys[:, p] = np.where(c > 0, ((codes[:, at] * _CLASSES + codes[:, at + j]) * _CLASSES + c) * 8 + k, 0)
+    keys.sort(axis=1)
+    flat = keys.ravel()
+    first = np.append(True, flat[1:] >> 3 != flat[:-1] >> 3)
+    first[:: len(spans)] = True
+    start = np.flatnonzero(first)
+    sums = np.add.reduceat(np.where(flat > 7, DECAY ** ((flat & 7) + 1.0), 0), start)
+    return np.sqrt(np.bincount(start // len(spans), sums * sums, n))
+
+
 def normed(codes: np.ndarray, weights: np.ndarray) -> np.ndarray:
     """Sum of the triples' weights over the length of each row's vector; zero for rows without a triple."""
-    total, square = np.zeros(len(codes), np.float32), np.zeros(len(codes), np.float32)
+    total = np.zeros(len(codes), np.float32)
     for number, decay in triples(codes):
         total += np.float32(decay) * weights[number]
-        square += np.float32(decay * decay) * (number > 0)
-    return total / np.sqrt(np.maximum(square, 1e-12))
+    return total / np.maximum(lengths(codes), 1e-6)
 
 
 def vectors(codes: np.ndarray, known: np.ndarray) -> np.ndarray:
     """Normed triple vectors over the known triples (for training)."""
     place = np.full(_CLASSES**3, len(known))
     place[known] = np.arange(len(known))
-    out = np.zeros((len(codes), len(known) + 1))
-    square = np.zeros(len(codes))
+    wide, row = len(known) + 1, np.arange(len(codes)) * (len(known) + 1)
+    out = np.zeros(len(codes) * wide, np.float32)
     for number, decay in triples(codes):
-        np.add.at(out, (np.arange(len(codes)), place[number]), decay)
-        square += decay * decay * (number > 0)
-    return out[:, :-1] / np.sqrt(np.maximum(square, 1e-12))[:, None]
+        out[row + place[number]] += decay  # a row occurs once in each placing
+    out = out.reshape(-1, wide)
+    out /= np.maximum(lengths(codes), 1e-6).astype(np.float32)[:, None]
+    return out[:, :-1]
 
 
 _SENTENCE = re.compile(r"[.!?\n]+\s")
@@ -169,7 +190,7 @@ def train(rows: list[tuple[str, int]]) -> dict:
         known = np.unique(np.concatenate([n for n, _ in triples(codes[at])]))
         known = known[known > 0]
         landmarks = vectors(codes[at], known)
-        kernel = np.concatenate([vectors(codes[i : i + 2000], known) @ landmarks.T for i in range(0, len(codes), 2000)])
+        kernel = np.concatenate([vectors(codes[i : i + 100], known) @ landmarks.T for i in range(0, len(codes), 100)])  # few rows at a time: they are wide
         value, vector = np.linalg.eigh(kernel[at])
         whiten = vector / np.sqrt(np.maximum(value, 1e-3))
         w = linear_svm(kernel @ whiten, y, np.array([min(float(toxic[w]), 40.0) for w in marked] + [2.0] * len(negative)))
@@ -195,6 +216,8 @@ def train(rows: list[tuple[str, int]]) -> dict:
         a, b = a - step[0], b - step[1]
         if abs(step).max() < 1e-6:
             break
+    del landmarks, kernel
+    release()
     return model | {"slope": max(float(a), 1e-3), "shift": float(b)}
 
 
@@ -261,16 +284,20 @@ def score(docs: DataFrame, model: dict, threshold: float = THRESHOLD) -> DataFra
 
 
 def without_toxic(docs: DataFrame, model: dict, threshold: float = THRESHOLD) -> DataFrame:
-    """docs without the rows that score at least ``threshold``; columns stay."""
+    """docs without the rows that score at least ``threshold``; columns stay.
+
+    Null and blank text stays; repeated rows stay or go alike; an empty table gives an
+    empty result; only ``text`` is read.
+    """
+    ship(docs.sparkSession)
     held = docs.sparkSession.sparkContext.broadcast(model)
-    own = ids_and_text(docs.limit(0)) is not None  # ships the package
 
     def keep(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         scorer = Scorer(held.value)
         for part in slices(batches, limit=SLICE):
             yield part.filter(pa.array([s < threshold for s in scorer.scores(texts_of(part))], pa.bool_()))
 
-    return docs.mapInArrow(keep, docs.schema) if own else docs
+    return docs.mapInArrow(keep, docs.schema)
 
 
 def labels_of(spark: SparkSession, sf_dir: str) -> DataFrame:
