@@ -1,9 +1,12 @@
 """SimHash near-duplicates with pivot distance tables.
 
-Fingerprints that differ in few bits agree on most blocks of bits, so rows meet
-by block keys. Before two of them are compared, their precomputed Hamming
-distances to reference fingerprints (pivots) are: by the triangle inequality no
-coordinate differs by more than the pair does. Survivors are compared in full.
+Every fingerprint has a table of Hamming distances to reference fingerprints
+(pivots). Pivots come in families: a reference, and the same with one block of
+bits turned over. What the distances of a family differ by depends on that block
+alone, so fingerprints that are a few bits apart have the same differences on
+most blocks: those bring candidates together. By the triangle inequality no
+coordinate of two tables differs by more than the fingerprints do; that discards
+candidates, and the survivors are compared in full.
 """
 
 from __future__ import annotations
@@ -24,8 +27,8 @@ from .common import bytes_of, documents, ids_and_text, materialize, slices
 from .words import mixed
 
 SEED = 42
-#: Pivots of the distance table.
-PIVOTS = 12
+#: References; each gives a pivot of its own and one for each block.
+REFERENCES = 8
 #: Members of a block group that meet in pairs; larger groups link through midpoints.
 PAIRED = 64
 BLOCKS = 4
@@ -76,41 +79,72 @@ def fingerprints(docs: DataFrame, words: int = 3) -> DataFrame:
     return ids_and_text(docs).mapInArrow(own, "doc_id long, fp long")
 
 
-def pivots(n: int = PIVOTS) -> list[int]:
-    """Reference fingerprints from a fixed rule, as signed numbers."""
-    return [xxhash.xxh64_intdigest(f"pivot {i}", SEED) - (1 << 63) for i in range(n)]
+def references(n: int = REFERENCES) -> list[int]:
+    """Reference fingerprints from a fixed rule."""
+    return [xxhash.xxh64_intdigest(f"pivot {i}", SEED) for i in range(n)]
+
+
+def pivots(blocks: int = BLOCKS) -> list[int]:
+    """Each reference, followed by the same with one block of bits turned over, as signed numbers."""
+    width = 64 // blocks
+    turned = [0, *(((1 << width) - 1) << (b * width) for b in range(blocks))]
+    return [(r ^ t) - (1 << 64 if (r ^ t) >> 63 else 0) for r in references() for t in turned]
 
 
 def _apart(x: Column | str, y: Column | str) -> Column:
     return F.bit_count(F.col(x).bitwiseXOR(F.col(y)) if isinstance(x, str) else x.bitwiseXOR(y))
 
 
+def pivot_tables(fps: DataFrame, blocks: int = BLOCKS) -> DataFrame:
+    """fp, d: the distances to all pivots."""
+    return fps.select("fp", F.array(*(_apart(F.col("fp"), F.lit(p)).cast("byte") for p in pivots(blocks))).alias("d"))
+
+
+def met_by_pivots(fps: DataFrame, max_bits: int, blocks: int) -> DataFrame:
+    """fp, d, key, n for every key that n > 1 of the distinct values of ``fps.fp`` have.
+
+    A key joins the distance differences of ``blocks - max_bits`` blocks over all
+    references; ``max_bits`` changed bits leave one such choice of blocks untouched.
+    """
+    each = blocks + 1
+    keys = []
+    for i, chosen in enumerate(combinations(range(blocks), blocks - max_bits)):
+        keys.append(F.xxhash64(F.lit(i), *(F.col("d")[r * each + 1 + b] - F.col("d")[r * each] for b in chosen for r in range(REFERENCES))))
+    keyed = pivot_tables(fps, blocks).select("fp", "d", F.explode(F.array_distinct(F.array(*keys))).alias("key"))
+    shared = keyed.groupBy("key").agg(F.count("*").alias("n")).where("n > 1")
+    return keyed.join(shared, "key")
+
+
+def _pairs(met: DataFrame, max_bits: int) -> tuple[DataFrame, Column, Column]:
+    """Candidates x, y of the groups, whether their tables are near, and whether they are."""
+    x, y = met.alias("x"), met.alias("y")
+    near = F.greatest(*(F.abs(F.col("x.d")[i] - F.col("y.d")[i]) for i in range(REFERENCES * (BLOCKS + 1)))) <= max_bits
+    return x.join(y, (F.col("x.key") == F.col("y.key")) & (F.col("x.fp") < F.col("y.fp"))), near, _apart("x.fp", "y.fp") <= max_bits
+
+
+def discards(fps: DataFrame, max_bits: int = 2, paired: int = PAIRED) -> DataFrame:
+    """One row: how many pairs of distinct fingerprints there are, meet by pivot keys (a pair once
+    for each key), pass the tables' largest difference, and are verified."""
+    distinct = fps.select("fp").distinct()
+    pairs, near, exact = _pairs(met_by_pivots(distinct, max_bits, BLOCKS).where(F.col("n") <= paired), max_bits)
+    total = distinct.agg((F.count("*") * (F.count("*") - 1) / 2).cast("long").alias("pairs"))
+    return total.crossJoin(pairs.agg(F.count("*").alias("met"), F.count_if(near).alias("near"), F.count_if(near & exact).alias("linked")))  # one row each
+
+
 def linked(fps: DataFrame, max_bits: int = 2, blocks: int = BLOCKS, paired: int = PAIRED) -> DataFrame:
     """Edges (a, b) that connect exactly what pairs of distinct values of ``fps.fp``
     at most ``max_bits`` (0 to 2) apart connect.
 
-    ``max_bits`` changed bits leave ``blocks - max_bits`` blocks alike, so two such
-    values share a block key. In groups of up to ``paired`` the pivot table and then
-    the full distance decide on pairs. In larger groups pairs would grow with the
+    Candidates meet by pivot keys. In groups of up to ``paired`` the distance tables and
+    then the full distance decide on pairs. In larger groups pairs would grow with the
     square, so members name all values one changed bit away (none for max_bits 0):
     values at most two bits apart name a common one, and at most 65 name any.
     """
     if not 0 <= max_bits <= 2:
         raise ValueError("max_bits is 0, 1 or 2")
-    width = 64 // blocks
-    mask = (1 << width) - 1
-    table = fps.select("fp", F.array(*(_apart(F.col("fp"), F.lit(p)).cast("byte") for p in pivots())).alias("d"))
-    keys = []
-    for i, chosen in enumerate(combinations(range(blocks), blocks - max_bits)):
-        values = [F.shiftright(F.col("fp"), b * width).bitwiseAND(F.lit(mask)) for b in chosen]
-        keys.append(F.struct(F.lit(i).alias("combination"), F.array(*values).alias("value")))
-    keyed = table.select("fp", "d", F.explode(F.array(*keys)).alias("key")).select("fp", "d", F.col("key.combination").alias("c"), F.col("key.value").alias("v"))
-    shared = keyed.groupBy("c", "v").agg(F.count("*").alias("n")).where("n > 1")
-    met = materialize(keyed.join(shared, ["c", "v"]))
-    x, y = met.where(F.col("n") <= paired).alias("x"), met.where(F.col("n") <= paired).alias("y")
-    near = F.greatest(*(F.abs(F.col("x.d")[i] - F.col("y.d")[i]) for i in range(PIVOTS))) <= max_bits
-    exact = _apart("x.fp", "y.fp") <= max_bits
-    pairs = x.join(y, (F.col("x.c") == F.col("y.c")) & (F.col("x.v") == F.col("y.v")) & (F.col("x.fp") < F.col("y.fp")) & near & exact).select(F.col("x.fp").alias("a"), F.col("y.fp").alias("b"))
+    met = materialize(met_by_pivots(fps, max_bits, blocks))
+    every, near, exact = _pairs(met.where(F.col("n") <= paired), max_bits)
+    pairs = every.where(near & exact).select(F.col("x.fp").alias("a"), F.col("y.fp").alias("b"))
     crowd = met.where(F.col("n") > paired).select("fp").distinct()
     ball = F.array(F.col("fp"), *(F.col("fp").bitwiseXOR(F.lit((1 << i) if i < 63 else -(1 << 63))) for i in range(64)))
     named = crowd.select("fp", F.explode(ball if max_bits else F.array("fp")).alias("middle")).groupBy("middle").agg(F.collect_set("fp").alias("near")).where(F.size("near") > 1)  # at most 65
@@ -139,9 +173,18 @@ def similar_components(docs: DataFrame, words: int = 3, max_bits: int = 2) -> Da
     return each.join(rooted.join(named, "root").select("fp", "component_id"), "fp").select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
-# ---- near-duplicates of long shingles: wide fingerprints and sampled bit bands
+# ---- near-duplicates of long shingles: wide fingerprints, exact verification
 
 LANES = 8
+#: Keys of a document, and least hashes that a key joins: pairs at similarity 0.8 share a key
+#: with a chance of 1 - (1 - 0.8 ** 5) ** 14 = 0.996, whatever the size of the corpus.
+KEYS = 14
+JOINED = 5
+#: Standard deviations beyond its mean that the fingerprints' distance may be for a pair to be verified.
+SLACK = 3.0
+#: Members of a crowded bucket that one task compares; larger buckets meet by pairs of salted blocks.
+BLOCK = 1024
+_ODD = [xxhash.xxh64_intdigest(f"order {i}", SEED) | 1 for i in range(KEYS * JOINED)]
 
 
 def _rate(similarity: float) -> float:
@@ -149,28 +192,66 @@ def _rate(similarity: float) -> float:
     return 1 - math.acos(2 * similarity / (1 + similarity)) / math.pi
 
 
-def wide_fingerprints(docs: DataFrame, words: int, band_bits: int, bands: int) -> DataFrame:
-    """doc_id, fp (LANES * 64 bits as an array), keys (one of band_bits bits per band)."""
-    picked = np.random.default_rng(SEED).permuted(np.tile(np.arange(64 * LANES), (bands, 1)), axis=1)[:, :band_bits]
-    weights = 1 << np.arange(band_bits, dtype=np.int64)
+def _most_bits(bits: int, similarity: float, slack: float) -> int:
+    """Bits that two fingerprints of this similarity differ in, on average and so many standard deviations."""
+    mean = bits * (1 - _rate(similarity))
+    return int(mean + slack * math.sqrt(mean * _rate(similarity)))
+
+
+def least_keys(hashes: np.ndarray, sizes: np.ndarray) -> np.ndarray:
+    """KEYS numbers for each run of hashes: each joins the least hashes under JOINED orders."""
+    out = np.zeros((len(sizes), KEYS), np.uint64)
+    some = np.flatnonzero(sizes)
+    if len(some):
+        start = (np.cumsum(sizes) - sizes)[some]
+        for i, odd in enumerate(_ODD):
+            least = np.minimum.reduceat(hashes * np.uint64(odd), start)
+            out[some, i // JOINED] = mixed(out[some, i // JOINED] * np.uint64(_ODD[0]) + least + np.uint64(i))
+    return out
+
+
+def _lists(rows: np.ndarray) -> pa.Array:
+    return pa.FixedSizeListArray.from_arrays(pa.array(rows.reshape(-1).view(np.int64)), rows.shape[1]).cast(pa.list_(pa.int64()))
+
+
+def wide_fingerprints(docs: DataFrame, words: int) -> DataFrame:
+    """doc_id, fp (LANES * 64 bits as an array), keys (KEYS numbers)."""
+    turns = np.arange(LANES, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)
 
     def own(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for part in slices(batches):
+        for part in slices(batches, limit=1 << 20):
             hashes, sizes = _hashed(part, words)
-            lanes = np.stack([simhash(mixed(hashes + np.uint64(i) * np.uint64(0x9E3779B97F4A7C15)), sizes) for i in range(LANES)], axis=1)
-            bits = np.unpackbits(np.ascontiguousarray(lanes).view(np.uint8), axis=1).astype(np.int64)
-            keys = np.stack([bits[:, p] @ weights for p in picked], axis=1) + (np.arange(bands, dtype=np.int64) << band_bits)
-            yield pa.RecordBatch.from_arrays([part.column("doc_id"), *(pa.FixedSizeListArray.from_arrays(pa.array(m.reshape(-1).view(np.int64)), m.shape[1]).cast(pa.list_(pa.int64())) for m in (lanes, keys))], ["doc_id", "fp", "keys"])
+            lanes = np.stack([simhash(mixed(hashes + turn), sizes) for turn in turns], axis=1)
+            yield pa.RecordBatch.from_arrays([part.column("doc_id"), _lists(np.ascontiguousarray(lanes)), _lists(least_keys(hashes, sizes))], ["doc_id", "fp", "keys"])
 
     return ids_and_text(docs).mapInArrow(own, "doc_id long, fp array<long>, keys array<long>")
 
 
-#: Members of a crowded bucket that one task compares; larger buckets meet by pairs of salted blocks.
-BLOCK = 4096
+def shingle_sets(docs: DataFrame, words: int) -> DataFrame:
+    """doc_id, shingles: the distinct shingle hashes in order."""
+
+    def own(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for part in slices(batches, limit=1 << 20):
+            held = [np.unique(np.array(shingle_hashes(t, words), np.uint64)).view(np.int64) for t in bytes_of(part)]
+            yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array([np.sort(h) for h in held], pa.list_(pa.int64()))], ["doc_id", "shingles"])
+
+    return ids_and_text(docs).mapInArrow(own, "doc_id long, shingles array<long>")
+
+
+def jaccards(one: np.ndarray, others: list[np.ndarray]) -> np.ndarray:
+    """Similarity of a set (sorted, without repeats) to each of the others."""
+    sizes = np.fromiter(map(len, others), np.int64, len(others))
+    flat = np.concatenate([*others, np.zeros(0, np.int64)])
+    at = np.minimum(np.searchsorted(one, flat), max(len(one) - 1, 0))
+    hits = np.append(0, np.cumsum(one[at] == flat)) if len(one) else np.zeros(len(flat) + 1, np.int64)
+    ends = np.cumsum(sizes)
+    common = hits[ends] - hits[ends - sizes]
+    return common / np.maximum(len(one) + sizes - common, 1)
 
 
-def spanning_links(ids: np.ndarray, lanes: np.ndarray, limit: int) -> tuple[np.ndarray, np.ndarray]:
-    """Links (a, b) that connect exactly what all pairs of rows at most ``limit`` bits apart connect.
+def spanning_links(ids: np.ndarray, lanes: np.ndarray, sets: list[np.ndarray], limit: int, similarity: float) -> tuple[np.ndarray, np.ndarray]:
+    """Links (a, b) that connect exactly what all pairs connect whose fingerprints are at most
+    ``limit`` bits apart and whose sets are at least this similar.
 
     A breadth-first walk: each row reached meets every row not yet reached.
     """
@@ -181,6 +262,8 @@ def spanning_links(ids: np.ndarray, lanes: np.ndarray, limit: int) -> tuple[np.n
             queue, left = [int(left[0])], left[1:]
         i = queue.pop()
         near = np.bitwise_count(lanes[left] ^ lanes[i]).sum(axis=1, dtype=np.int64) <= limit
+        at = np.flatnonzero(near)
+        near[at] = jaccards(sets[i], [sets[j] for j in left[at].tolist()]) >= similarity
         if near.any():
             reached = left[near]
             a.append(np.full(len(reached), ids[i]))
@@ -191,8 +274,8 @@ def spanning_links(ids: np.ndarray, lanes: np.ndarray, limit: int) -> tuple[np.n
     return np.concatenate([none, *a]), np.concatenate([none, *b])
 
 
-def crowd_links(crowd: DataFrame, limit: int, block: int = BLOCK) -> DataFrame:
-    """Links (a, b) within the buckets of ``crowd`` (key, n members, id, fp): all members meet.
+def crowd_links(crowd: DataFrame, limit: int, similarity: float, block: int = BLOCK) -> DataFrame:
+    """Links (a, b) within the buckets of ``crowd`` (key, n members, id, fp, shingles): all members meet.
 
     Members of a bucket of more than ``block`` are dealt into blocks, and every
     two blocks meet in a task of their own.
@@ -201,45 +284,51 @@ def crowd_links(crowd: DataFrame, limit: int, block: int = BLOCK) -> DataFrame:
     own = F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int")
     others = F.when(F.col("blocks") > 1, F.filter(F.sequence(F.lit(0), F.col("blocks") - 1), lambda o: o != F.col("own"))).otherwise(F.array(F.lit(0)))
     dealt = crowd.withColumn("blocks", blocks).withColumn("own", own).withColumn("other", F.explode(others))
-    dealt = dealt.select("key", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "id", "fp")
+    dealt = dealt.select("key", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "id", "fp", "shingles")
 
     def meet(group: pa.Table) -> pa.Table:
         lanes = group.column("fp").combine_chunks().flatten().to_numpy(zero_copy_only=False).view(np.uint64).reshape(-1, LANES)
-        return pa.table(dict(zip("ab", spanning_links(group.column("id").to_numpy(), lanes, limit), strict=True)))
+        shingles = group.column("shingles").combine_chunks()
+        sets = np.split(shingles.flatten().to_numpy(zero_copy_only=False), np.cumsum(shingles.value_lengths().to_numpy())[:-1])
+        return pa.table(dict(zip("ab", spanning_links(group.column("id").to_numpy(), lanes, sets, limit, similarity), strict=True)))
 
     return dealt.groupBy("key", "i", "j").applyInArrow(meet, "a long, b long")
 
 
-def near_duplicates(docs: DataFrame, words: int = 5, similarity: float = 0.8, recall: float = 0.97, paired: int = PAIRED) -> DataFrame:
+def near_duplicates(docs: DataFrame, words: int = 5, similarity: float = 0.8, paired: int = PAIRED) -> DataFrame:
     """(doc_id, keeper): every document that belongs to the group of an earlier one.
 
-    Documents meet where sampled bits of wide fingerprints agree in a band; a
-    band has about two bits more than the count needs to tell strangers apart,
-    and there are enough bands for ``recall`` at ``similarity``. All members of a
-    bucket meet: as pairs in buckets of up to ``paired``, block by block in larger
-    ones. A pair counts if the distance is at most what the similarity gives on
-    average and one standard deviation.
+    Documents meet where least shingle hashes agree in a key. All members of a bucket
+    meet: as pairs in buckets of up to ``paired``, block by block in larger ones. Wide
+    fingerprints discard pairs that are too far apart for the similarity; the rest is
+    linked if the exact similarity of the shingle sets is at least ``similarity``.
+    Null and blank texts are alike; equal texts and repeated rows are one group; of
+    different texts under one doc_id the least is compared; rows with a null doc_id take no part; an empty table gives an empty result; extra
+    columns are not read.
     """
-    rows = docs.select("doc_id").where("doc_id is not null").count()
-    band_bits = max(16, math.ceil(math.log2(max(rows, 2))) + 2)
-    bands = math.ceil(math.log(1 - recall) / math.log(1 - _rate(similarity) ** band_bits))
-    bits = 64 * LANES
-    limit = bits * (1 - _rate(similarity))
-    limit = int(limit + math.sqrt(limit * _rate(similarity)))
-    part = (1 - _rate(similarity)) * 64
-    part = int(part + 4 * math.sqrt(part * _rate(similarity)))
-    each = materialize(wide_fingerprints(docs.where("doc_id is not null"), words, band_bits, bands))
+    limit, part = _most_bits(64 * LANES, similarity, SLACK), _most_bits(64, similarity, SLACK + 1)
+    known = docs.where("doc_id is not null")
+    each = materialize(wide_fingerprints(known, words))
     distinct = materialize(each.groupBy("fp").agg(F.min("doc_id").alias("id"), F.min("keys").alias("keys")))
     keyed = distinct.select("id", F.col("fp")[0].alias("lane"), F.explode("keys").alias("key"))
-    buckets = materialize(keyed.groupBy("key").agg(F.collect_list(F.struct("id", "lane")).alias("m")).where(F.size("m") > 1))
+    sizes = materialize(keyed.groupBy("key").agg(F.count("*").alias("n")).where("n > 1"))
+    members = materialize(keyed.join(sizes, "key"))
+    buckets = members.where(F.col("n") <= paired).groupBy("key").agg(F.collect_list(F.struct("id", "lane")).alias("m"))  # at most ``paired``
     later = lambda x: F.filter("m", lambda y: (y["id"] > x["id"]) & (F.bit_count(x["lane"].bitwiseXOR(y["lane"])) <= part))
     pairs = F.flatten(F.transform("m", lambda x: F.transform(later(x), lambda y: F.struct(y["id"].alias("id"), x["id"].alias("low")))))
-    met = buckets.where(F.size("m") <= paired).select(F.explode(pairs).alias("p")).select("p.id", "p.low").distinct()
+    met = buckets.select(F.explode(pairs).alias("p")).select("p.id", "p.low").distinct()
     x, y = distinct.select("id", F.col("fp").alias("x")), distinct.select(F.col("id").alias("low"), F.col("fp").alias("y"))
     apart = sum((F.bit_count(F.col("x")[i].bitwiseXOR(F.col("y")[i])) for i in range(1, LANES)), F.bit_count(F.col("x")[0].bitwiseXOR(F.col("y")[0])))
-    links = met.join(x, "id").join(y, "low").where(apart <= limit).select(F.col("id").alias("a"), F.col("low").alias("b"))
-    members = buckets.where(F.size("m") > paired).select("key", F.size("m").alias("n"), F.explode("m.id").alias("id"))
-    links = links.union(crowd_links(members.join(distinct.select("id", "fp"), "id"), limit))
+    close = materialize(met.join(x, "id").join(y, "low").where(apart <= limit).select("id", "low"))
+    crowd = members.where(F.col("n") > paired).select("key", "n", "id")
+    asked = close.select("id").union(close.select("low")).union(crowd.select("id")).distinct()
+    least = known.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(asked.select(F.col("id").alias("doc_id")), "doc_id", "left_semi").groupBy("doc_id").agg(F.min("text").alias("text"))
+    sets = materialize(shingle_sets(least, words).select(F.col("doc_id").alias("id"), "shingles"))
+    common = F.size(F.array_intersect("u", "v"))
+    alike = common >= similarity * (F.size("u") + F.size("v") - common)
+    exact = close.join(sets.select("id", F.col("shingles").alias("u")), "id").join(sets.select(F.col("id").alias("low"), F.col("shingles").alias("v")), "low").where(alike)
+    links = exact.select(F.col("id").alias("a"), F.col("low").alias("b"))
+    links = links.union(crowd_links(crowd.join(distinct.select("id", "fp"), "id").join(sets, "id"), limit, similarity))
     roots = connected_components(links)
     named = each.join(distinct.select("fp", "id"), "fp").select("doc_id", "id")
     joined = named.join(roots.withColumnRenamed("node", "id"), "id", "left").select("doc_id", F.coalesce("root", "id").alias("keeper"))
