@@ -16,6 +16,7 @@ import re
 from collections.abc import Iterable, Iterator
 from functools import cache
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -35,15 +36,14 @@ BASE = (
 _HEX_RUN = re.compile(r"[0-9a-f]{24,}")
 #: Contexts that the method adds; group 1 is the value, to its end however long it is.
 CONTEXTS = (
-    ("guess", re.compile(r"""(?a:\b)(?i:pwd|pass|passphrase|passcode|credentials?|private_?key|access_?key|auth|client_?secret|pin|mot\x20de\x20passe|contrase(?:ñ|n)a|passwort|kennwort)(?a:\b)["']?\x20*(?:[:=]|\bis\b)\x20*["']?([^\s"'<>,;]{6,})""")),
+    ("guess", re.compile(r"""(?a:\b)(?i:pwd|pass|passphrase|passcode|credentials?|private_?key|access_?key|auth|client_?secret|pin|mot\x20de\x20passe|contrase(?:ñ|n)a|passwort|kennwort)(?a:\b)["']?\x20*[:=]\x20*["']?([^\s"'<>,;]{6,})""")),
+    ("said", re.compile(r"""(?a:\b)(?i:password|passwd|pwd|passphrase|passcode)(?a:\b)\x20+(?:is|was)(?::\x20*|\x20+)["'`]?([^\s"'`<>,;]{6,})""")),
     ("url", re.compile(r"""[A-Za-z][A-Za-z0-9+.-]{1,20}://[^\s/:@"']+:([^\s/@"']{6,})@""")),
     ("bearer", re.compile(r"""(?:Bearer|Basic)\x20+([A-Za-z0-9+/_.=-]{12,})""")),
 )
 #: A value is reported if log10 of its guesses is at least this.
 MIN_GUESSES = 8.0
-#: Longer values are judged by parts of this length; any strong part makes a secret.
-PART = 64
-ORDER = {k: i for i, k in enumerate(("assign", "access", "hex", "guess", "url", "bearer"))}
+ORDER = {k: i for i, k in enumerate(("assign", "access", "hex", "guess", "said", "url", "bearer"))}
 
 #: Common parts of passwords, most common first (fixed values).
 WORDS = (
@@ -99,9 +99,26 @@ def _alphabet(value: str) -> float:
     return float(sum(n for p, n in kinds if re.search(p, value))) or 1.0
 
 
+def _alike_from(codes: np.ndarray, apart: int) -> np.ndarray:
+    """For each place the number of places on which the characters equal those ``apart`` further."""
+    n = len(codes)
+    same = np.zeros(n + 1, bool)
+    same[: n - apart] = codes[apart:] == codes[:-apart]
+    stop = np.where(same, n, np.arange(n + 1))
+    return np.minimum.accumulate(stop[::-1])[::-1][:n] - np.arange(n)
+
+
 def guess_cost(value: str) -> float:
-    """log10 of the guesses that the cheapest segmentation of the value takes."""
+    """log10 of the guesses that the cheapest segmentation of the value takes.
+
+    A segment is a known word (its rank, doubled for capitals and for look-alikes), a
+    date, a part repeated (the part and the number of times), a walk over neighbouring
+    keys, or a character guessed alone. Runs of repeats and walks are tried with every
+    start and end, in numpy, so long values take no cut.
+    """
     n, low = len(value), value.lower()
+    if len(low) != n:  # a capital that has two small letters
+        low = "".join(c.lower() if len(c.lower()) == 1 else c for c in value)
     known, longest = ranks()
     plain = low.translate(_ALIKE)
     each = math.log10(_alphabet(value)) if value else 0.0
@@ -112,29 +129,42 @@ def guess_cost(value: str) -> float:
             if rank:
                 changed = (value[i:j] != low[i:j]) + (low[i:j] not in known)
                 ending[j].append((i, math.log10(rank * 2**changed + 1)))
-        j = i + 1
-        while j < n and low[j] in _NEAR.get(low[j - 1], ()) :
-            j += 1
-            if j - i >= 3:
-                ending[j].append((i, math.log10(47 * (j - i) * 2.0 ** min(j - i, 12))))
-        for unit in range(1, min(8, (n - i) // 2) + 1):
-            j = i + unit
-            while value[j : j + unit] == value[i : i + unit] and j + unit <= n:
-                j += unit
-                if j - i >= 3:
-                    ending[j].append((i, unit * each + math.log10((j - i) // unit)))
-    for i in range(n):
         if m := _DATES.match(value, i):
             ending[m.end()].append((i, math.log10(365 * 120 * 4) if m.end() - i > 4 else math.log10(120)))
-    best = [0.0] * (n + 1)
+    # walk[j]: least start of a walk over neighbouring keys that ends at j
+    walk = list(range(n + 1))
+    for j in range(2, n + 1):
+        if low[j - 1] in _NEAR.get(low[j - 2], ()):
+            walk[j] = walk[j - 1] if walk[j - 1] < j - 1 else j - 2
+    # repeated[unit][j]: least start of a run of that period that ends at j
+    codes = np.frombuffer(value.encode("utf-32-le", "surrogatepass"), "<u4")
+    repeated = []
+    for unit in range(1, min(8, n // 2) + 1):
+        reach = np.arange(n) + np.where((run := _alike_from(codes, unit)) > 0, run + unit, 0)
+        if (run > 0).any():
+            least = np.arange(n + 1)
+            starts = np.flatnonzero(run)
+            np.minimum.at(least, reach[starts], starts)
+            for j in range(n - 1, 0, -1):  # a run that ends later also ends here
+                least[j] = min(least[j], least[j + 1] if least[j + 1] < j else j)
+            repeated.append((unit, least.tolist()))
+    best = np.zeros(n + 1)
+    steps = np.arange(n + 1)
+    walking = np.log10(47.0 * np.maximum(steps, 1)) + np.minimum(steps, 12) * math.log10(2)
+    times = np.log10(np.maximum(steps, 1))
     for j in range(1, n + 1):
-        best[j] = min([best[j - 1] + each, *(best[i] + c for i, c in ending[j])])
-    return best[n]
-
-
-def value_cost(value: str) -> float:
-    """guess_cost of the value's costliest part of at most PART characters."""
-    return max((guess_cost(value[i : i + PART]) for i in range(0, len(value), PART)), default=0.0)
+        cost = min([best[j - 1] + each, *(best[i] + c for i, c in ending[j])])
+        if j - walk[j] >= 3:
+            i = np.arange(walk[j], j - 2)
+            cost = min(cost, float((best[i] + walking[j - i]).min()))
+        for unit, least in repeated:
+            most = (j - least[j]) // unit
+            few = max(2, -(-3 // unit))
+            if most >= few:
+                k = np.arange(few, most + 1)
+                cost = min(cost, float((best[j - unit * k] + times[k]).min()) + unit * each)
+        best[j] = cost
+    return float(best[n])
 
 
 def base_spans(text: str) -> list[tuple[str, int, int]]:
@@ -156,13 +186,13 @@ def scan(text: str, min_guesses: float = MIN_GUESSES) -> tuple[list[tuple[str, i
     most, more = 0.0, []
     for kind, start, end in base:
         if kind == "assign":
-            most = max(most, value_cost(text[start:end]))
-    if ":" in text or "=" in text or "earer " in text or "asic " in text or " is " in text:
+            most = max(most, guess_cost(text[start:end]))
+    if ":" in text or "=" in text or "earer " in text or "asic " in text or " is" in text or " was" in text:
         known = {(s, e) for _, s, e in base}
         for kind, pattern in CONTEXTS:
             for m in pattern.finditer(text):
                 if m.span(1) not in known:
-                    cost = value_cost(m[1])
+                    cost = guess_cost(m[1])
                     most = max(most, cost)
                     if cost >= min_guesses:
                         more.append((kind, *m.span(1)))
@@ -196,7 +226,8 @@ def find_secrets(docs: DataFrame, min_guesses: float = MIN_GUESSES) -> DataFrame
 
 def redact(docs: DataFrame, min_guesses: float = MIN_GUESSES, mask: str = "[SECRET]") -> DataFrame:
     """docs with every span replaced by the mask (overlapping spans by one); all rows
-    and columns stay, n_chars follows the text."""
+    and columns stay, n_chars follows the text. Null text stays null; repeated rows
+    are masked alike; an empty table gives an empty result."""
     ship(docs.sparkSession)
 
     def own(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
