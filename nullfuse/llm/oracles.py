@@ -23,17 +23,17 @@ FROM d LEFT JOIN k ON k.doc_id = d.doc_id
 
 _LINE = r"trim(regexp_replace(regexp_replace(lower(x), '[0-9]+', '0', 'g'), '[ \t-\r]+', ' ', 'g'))"
 LINE_FREQUENCY = rf"""
-WITH d AS (SELECT CAST(doc_id AS BIGINT) AS doc_id, coalesce(source, '') AS source, coalesce(text, '') AS text, {_WORDS} AS w FROM documents),
+WITH d AS (SELECT CAST(doc_id AS BIGINT) AS doc_id, coalesce('=' || source, '') AS source, coalesce(text, '') AS text, {_WORDS} AS w FROM documents),
 i AS (SELECT doc_id, w, unnest(range(1, len(w) - 1)) AS i FROM d WHERE len(w) > 3),
 t AS (SELECT doc_id, i, count(*) OVER (PARTITION BY doc_id, w[i], w[i + 1], w[i + 2]) AS n FROM i),
 r AS (SELECT doc_id, count(DISTINCT p) AS n FROM (SELECT doc_id, unnest([i, i + 1, i + 2]) AS p FROM t WHERE n > 1) y GROUP BY doc_id),
 l AS (SELECT doc_id, source, text, unnest(list_filter(string_split(text, chr(10)), lambda x: regexp_matches(x, '[^ \t-\r]'))) AS x FROM d),
 a AS (SELECT doc_id, count(*) - count(DISTINCT x) AS dups FROM l GROUP BY doc_id),
 z AS (SELECT doc_id, source, text, {_LINE} AS line, len(regexp_extract_all(x, '[^ \t-\r]+')) AS words FROM l),
-c AS (SELECT source, line, count(DISTINCT text) AS n, min(doc_id) AS low FROM z GROUP BY source, line HAVING count(DISTINCT text) > {quality_rules.MAX_DOCUMENTS}),
+c AS (SELECT source, line, count(DISTINCT text) AS n FROM z GROUP BY source, line HAVING count(DISTINCT text) > {quality_rules.MAX_DOCUMENTS}),
 o AS (SELECT source, count(DISTINCT text) AS n FROM d GROUP BY source),
-m AS (SELECT c.source, line, low FROM c JOIN o ON c.source = o.source AND c.n > o.n * {quality_rules.MAX_SHARE}::DOUBLE),
-g AS (SELECT doc_id, count(*) AS lines, sum(words) AS words FROM z JOIN m ON z.source = m.source AND z.line = m.line AND z.doc_id <> m.low GROUP BY doc_id),
+m AS (SELECT c.source, line FROM c JOIN o ON c.source = o.source AND c.n > o.n * {quality_rules.MAX_SHARE}::DOUBLE),
+g AS (SELECT doc_id, count(*) AS lines, sum(words) AS words FROM z JOIN m ON z.source = m.source AND z.line = m.line GROUP BY doc_id),
 s AS (
   SELECT d.doc_id, CAST(len(w) AS BIGINT) AS n_words, CAST(length(array_to_string(w, '')) AS BIGINT) AS word_chars, CAST(len(regexp_extract_all(text, '[#*$%&|<>]')) AS BIGINT) AS n_symbols,
     coalesce(a.dups, 0) AS n_dup_lines, coalesce(r.n, 0) AS n_repeat_words, coalesce(g.lines, 0) AS n_removed_lines, CAST(coalesce(g.words, 0) AS BIGINT) AS gone

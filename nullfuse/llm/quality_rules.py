@@ -2,8 +2,8 @@
 
 DataFrame functions only. Lines are normalised (lower case, numbers as 0, white
 space as one blank) and hashed; a document counts once per line and host, and
-equal documents count once. Lines above the limits go from all documents but the
-first that has them; a document of which too little is left is rejected.
+equal documents count once. Lines above the limits go; a document of which too
+little is left is rejected.
 """
 
 from __future__ import annotations
@@ -65,16 +65,17 @@ def normalised(line: Column) -> Column:
     return F.trim(F.regexp_replace(F.regexp_replace(F.lower(line), "[0-9]+", "0"), SPACE, " "))
 
 
-def rated(docs: DataFrame, max_share: float = MAX_SHARE, max_documents: int = MAX_DOCUMENTS, least_left: float = LEAST_LEFT) -> DataFrame:
+def rated(docs: DataFrame, max_share: float = MAX_SHARE, max_documents: int = MAX_DOCUMENTS, least_left: float = LEAST_LEFT, spare_first: bool = False) -> DataFrame:
     """doc_id, the base measures, base_failed, n_removed_lines, left_share, kept for every row.
 
     Null text has no words, so it fails the base rule; a null source is a host of
     its own; a text without words has left_share 1; repeated rows and equal texts
     count as one document for a line's frequency and get a row each; extra columns
     are not read; an empty table gives an empty result. A hot host or line is
-    counted by partial sums before the shuffle.
+    counted by partial sums before the shuffle. With ``spare_first`` a line stays in
+    the document of its host with the smallest doc_id.
     """
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("source").cast("string"), F.lit("\0")).alias("source"), F.col("text").cast("string").alias("text"))
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.concat(F.lit("="), F.col("source").cast("string")), F.lit("")).alias("source"), F.col("text").cast("string").alias("text"))
     measured = with_measures(rows).withColumn("version", F.xxhash64("text"))
     weighed = F.transform("lines", lambda x: F.struct(F.xxhash64(normalised(x)).alias("line"), F.size(F.split(F.trim(F.regexp_replace(x, SPACE, " ")), " ")).alias("words")))
     kept = ("doc_id", "source", "version", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words")
@@ -85,7 +86,8 @@ def rated(docs: DataFrame, max_share: float = MAX_SHARE, max_documents: int = MA
     counts = lines.groupBy("source", "line").agg(F.count("*").alias("n"), F.min("doc_id").alias("first")).where(F.col("n") > max_documents)
     common = counts.join(hosts, "source").where(F.col("n") > F.col("n_host") * max_share).select("source", "line", "first")
     each = table.dropDuplicates(["doc_id", "source", "version"]).select("doc_id", "source", "version", F.explode("lines").alias("l")).groupBy("doc_id", "source", "version", F.col("l.line").alias("line")).agg(F.count("*").alias("times"), F.sum("l.words").alias("words"))
-    gone = each.join(common, ["source", "line"]).where(~F.col("doc_id").eqNullSafe(F.col("first"))).groupBy("doc_id", "version", "source").agg(F.sum("times").alias("n_removed_lines"), F.sum("words").alias("gone"))
+    held = each.join(common, ["source", "line"])
+    gone = (held.where(~F.col("doc_id").eqNullSafe(F.col("first"))) if spare_first else held).groupBy("doc_id", "version", "source").agg(F.sum("times").alias("n_removed_lines"), F.sum("words").alias("gone"))
     joined = table.alias("t").join(gone.alias("g"), F.col("t.doc_id").eqNullSafe(F.col("g.doc_id")) & (F.col("t.version") == F.col("g.version")) & (F.col("t.source") == F.col("g.source")), "left")
     failed = (F.col("n_words") < MIN_WORDS) | (100 * F.col("n_repeat_words") > MAX_REPEATED * F.col("n_words"))
     left = F.when(F.col("n_words") > 0, F.greatest(F.lit(0.0), 1 - F.coalesce("gone", F.lit(0)) / F.col("n_words"))).otherwise(1.0)

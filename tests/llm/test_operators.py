@@ -54,9 +54,10 @@ def _by_id(df):
 
 def test_empty_tables(spark, docs):
     none = docs.limit(0)
-    for run in (token_counts.count_tokens, best_fit_packing.pack, window_dedup.window_removals, simhash_pivots.similar_components, secret_scan.find_secrets, quality_rules.rated, merge_dropout.round_trips, lattice_lm.score, window_dedup.remove_repeated_windows, secret_scan.redact, simhash_pivots.keep_one_of_each):
+    for run in (token_counts.count_tokens, best_fit_packing.pack, window_dedup.window_removals, simhash_pivots.similar_components, secret_scan.find_secrets, quality_rules.rated, merge_dropout.round_trips, lattice_lm.score, window_dedup.remove_repeated_windows, secret_scan.redact, simhash_pivots.keep_one_of_each, simhash_pivots.near_duplicates):
         assert run(none).count() == 0, run
     assert string_kernel_toxicity.score(none, string_kernel_toxicity.train([])).count() == 0
+    assert string_kernel_toxicity.without_toxic(none, string_kernel_toxicity.train([])).columns == docs.columns
 
 
 def test_token_counts(docs, rows):
@@ -161,6 +162,8 @@ def test_window_removals(spark, docs, rows):
     assert got == _removals(small, 6)
     cut = window_dedup.remove_repeated_windows(docs)
     assert cut.columns == docs.columns
+    odd = spark.createDataFrame([("7", "a b", 1, "k"), ("8", None, None, None)], "doc_id string, text string, __version int, __spans string")
+    assert window_dedup.remove_repeated_windows(odd).schema == odd.schema and sorted(window_dedup.remove_repeated_windows(odd).collect()) == sorted(odd.collect())
     digests = {r["doc_id"]: hashlib.sha256(b" ".join((r["text"] or "").encode().split())).hexdigest() for r in cut.collect() if r["doc_id"] != 7}
     assert {(i, d) for i, d in digests.items()} == {(i, d) for i, _, _, d in _removals(rows, 50) if i != 7}
 
@@ -251,9 +254,115 @@ def test_every_pair_of_a_crowded_bucket_meets(spark, block):
     rng = np.random.default_rng(3)
     base = rng.integers(0, 2**63, (60, 8))
     fps = np.concatenate([base, base ^ (1 << rng.integers(0, 60, (60, 8)))])  # each row has one near row, 8 bits off
-    rows = [(7, len(fps), i, [int(x) for x in fp]) for i, fp in enumerate(fps)]
-    found = simhash_pivots.crowd_links(spark.createDataFrame(rows, "key long, n int, id long, fp array<long>"), 8, block)
-    assert {tuple(sorted(r)) for r in found.collect()} == {(i, 60 + i) for i in range(60)}
+    sets = [[1000 * (i % 60) + k for k in range(10 if i < 60 else 11 if i < 110 else 20)] for i in range(120)]  # the last ten pairs are alike by half
+    rows = [(7, len(fps), i, [int(x) for x in fp], sets[i]) for i, fp in enumerate(fps)]
+    found = simhash_pivots.crowd_links(spark.createDataFrame(rows, "key long, n int, id long, fp array<long>, shingles array<long>"), 8, 0.8, block)
+    assert {tuple(sorted(r)) for r in found.collect()} == {(i, 60 + i) for i in range(50)}
+
+
+def test_only_pairs_of_the_exact_similarity_go(spark):
+    rng = random.Random(8)
+    rows, want = [], set()
+    for i in range(150):
+        base = [f"w{rng.randrange(10**9)}" for _ in range(rng.choice([40, 150, 400]))]
+        other = list(base)
+        for at in rng.sample(range(len(base)), rng.randint(0, max(1, len(base) // 30))):
+            other[at] = "changed"
+        rows += [(i, " ".join(base)), (1000 + i, " ".join(other))]
+        one, two = ({tuple(w[k : k + 5]) for k in range(len(w) - 4)} for w in (base, other))
+        if len(one & two) >= 0.8 * len(one | two):
+            want.add((1000 + i, i))
+    found = {tuple(r) for r in simhash_pivots.near_duplicates(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert found <= want and len(found) >= 0.97 * len(want) and 30 < len(want) < 130
+
+
+def test_pivots_find_and_discard(spark):
+    rng = random.Random(11)
+    prints = [rng.getrandbits(64) for _ in range(3000)]
+    prints += [p ^ (1 << rng.randrange(64)) ^ (1 << rng.randrange(64)) for p in prints[:200]]
+    prints += [(p & ~0xFFFF) ^ (1 << 20) ^ rng.getrandbits(16) for p in prints[300:400]]  # alike but for a block
+    table = spark.createDataFrame([(p - (1 << 64 if p >> 63 else 0),) for p in prints], "fp long")
+    got = simhash_pivots.discards(table).first()
+    n = len(set(prints))
+    assert got["pairs"] == n * (n - 1) // 2
+    assert got["linked"] >= 200 and got["met"] < 0.01 * got["pairs"]
+    assert got["linked"] <= got["near"] < got["met"]
+
+
+def segments_cost(value):
+    """Least over all segmentations, each segment by the cheapest kind that it is of."""
+    import math
+
+    near, known = secret_scan._NEAR, secret_scan.ranks()[0]
+    each = math.log10(secret_scan._alphabet(value))
+
+    def one(s):
+        low, found = s.lower(), []
+        plain = low.translate(secret_scan._ALIKE)
+        if len(s) == 1:
+            found.append(each)
+        if len(s) >= 3 and (low in known or plain in known):
+            rank = known.get(low) or known.get(plain)
+            found.append(math.log10(rank * 2 ** ((s != low) + (low not in known)) + 1))
+        if len(s) >= 3 and all(b in near.get(a, ()) for a, b in zip(low, low[1:], strict=False)):
+            found.append(math.log10(47 * len(s) * 2.0 ** min(len(s), 12)))
+        for unit in range(1, 9):
+            if len(s) >= 3 and len(s) % unit == 0 and len(s) > unit and s == s[:unit] * (len(s) // unit):
+                found.append(unit * each + math.log10(len(s) // unit))
+        if (m := secret_scan._DATES.match(value, value.index(s))) and m[0] == s:
+            found.append(math.log10(365 * 120 * 4) if len(s) > 4 else math.log10(120))
+        return min(found, default=math.inf)
+
+    if not value:
+        return 0.0
+    best = math.inf
+    for cuts in range(1 << (len(value) - 1)):
+        at = [0, *(i + 1 for i in range(len(value) - 1) if cuts >> i & 1), len(value)]
+        best = min(best, sum(one(value[a:b]) for a, b in zip(at, at[1:], strict=False)))
+    return best
+
+
+@pytest.mark.parametrize("value", ["x", "pass1234", "aaaaaab", "abcabcab", "qwertyui", "P@ssw0rd", "asdfgh9", "zzqwezz", "k9Wzq2", "monkey11", "ababa", "1999abc", "Qwerty77", "üüü12"])
+def test_guess_cost_is_the_cheapest_segmentation(value):
+    assert secret_scan.guess_cost(value) == pytest.approx(segments_cost(value))
+
+
+@settings(max_examples=60, deadline=None)
+@given(st.text(alphabet="abqwe12A@", max_size=8))
+def test_guess_cost_of_any_short_value(value):
+    assert secret_scan.guess_cost(value) == pytest.approx(segments_cost(value) if value else 0.0)
+
+
+def test_long_runs_cost_little():
+    assert secret_scan.guess_cost("a" * 20_000) < 6 and secret_scan.guess_cost("abc" * 3000) < 9
+    assert secret_scan.guess_cost("x" * 70 + "kQ9zvB7nRt2m") > 12  # a strong part makes the whole strong
+
+
+def subsequence_kernel(a, b, decay, reach):
+    """Sum over letter triples of both words, each placing weighted by its span."""
+    from collections import defaultdict
+    from itertools import combinations
+
+    def features(w):
+        out = defaultdict(float)
+        for p in combinations(range(len(w)), 3):
+            if p[2] - p[0] < reach:
+                out[tuple(w[i] for i in p)] += decay ** (p[2] - p[0] + 1)
+        return out
+
+    x, y = features(a), features(b)
+    return sum(v * y[t] for t, v in x.items()) / max(1e-9, (sum(v * v for v in x.values()) * sum(v * v for v in y.values())) ** 0.5)
+
+
+def test_kernel_against_all_subsequences():
+    some = ["lalala", "idiot", "idxiot", "banana", "mississippi", "abcabcabc", "letter", "la", "ananas"]
+    codes = string_kernel_toxicity.coded(some)[0]
+    known = np.unique(np.concatenate([n for n, _ in string_kernel_toxicity.triples(codes)]))
+    made = string_kernel_toxicity.vectors(codes, known[known > 0])
+    for i, a in enumerate(some):
+        for j, b in enumerate(some):
+            want = subsequence_kernel(a, b, string_kernel_toxicity.DECAY, string_kernel_toxicity.REACH)
+            assert made[i] @ made[j] == pytest.approx(want, abs=1e-5), (a, b)
 
 
 def test_secret_spans(docs, rows):
@@ -297,7 +406,7 @@ def test_values_of_letters_alone_are_secret(value):
 
 @pytest.mark.parametrize("value", ["well-known", "deactivated", "authentication", "necesario", "invalid."])
 def test_ordinary_words_are_no_secrets(value):
-    assert secret_scan.scan(f"the pin is {value} here")[1] == []
+    assert secret_scan.scan(f"the passphrase is {value} here")[1] == []
 
 
 def test_guess_cost_orders_values():
@@ -324,7 +433,7 @@ def test_quality_measures(spark, docs, rows):
     own = [" ".join("".join(rng.choice("abcdefgh") for _ in range(7)) for _ in range(60)) for _ in range(30)]
     pages = [(i, f"{own[i]}\n{line.upper()} {i}" if i < 20 else "\n".join([f"{line} {i}"] * 4), "host") for i in range(30)]
     rated = {r["doc_id"]: r for r in quality_rules.rated(spark.createDataFrame(pages, "doc_id long, text string, source string")).collect()}
-    assert rated[0]["n_removed_lines"] == 0 and rated[1]["n_removed_lines"] == 1 and rated[1]["kept"]
+    assert rated[0]["n_removed_lines"] == rated[1]["n_removed_lines"] == 1 and rated[0]["kept"] and rated[1]["kept"]
     assert rated[25]["n_removed_lines"] == 4 and rated[25]["left_share"] == 0
 
 
