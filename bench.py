@@ -1,7 +1,7 @@
 """Headline queries, timed; prints one JSON line.
 
 BENCH_SF_DIR (default /root/testdata/sf0.1) names the tables, BENCH_CPUS the
-cores. ``python bench.py experiments`` runs the experiment workloads instead and
+cores. ``python bench.py experiments [name ...]`` runs experiment workloads instead and
 prints a JSON line per measurement.
 """
 
@@ -17,7 +17,7 @@ from pyspark.sql import SparkSession
 
 HEADLINE = (
     "min_union_people", "beta_auto_gen2_5", "beta_null_pattern_gen2_5", "beta_partition1_gen2_5", "beta_partition1_np_gen2_5", "beta_pivot_gen2_5",
-    "beta_ordered_rollup", "beta_auto_wide_union", "beta_auto_docs_meta", "beta_auto_crm1", "cube_beta", "kappa_entities", "windowed_events",
+    "beta_ordered_rollup", "beta_auto_wide_union", "beta_auto_gen2_wide40", "beta_auto_gen2_5_nokey", "beta_auto_docs_meta", "beta_auto_crm1", "cube_beta", "kappa_entities", "windowed_events",
 )
 
 
@@ -38,10 +38,10 @@ def session() -> SparkSession:
 def main() -> None:
     sf_dir = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
     spark = session()
-    if sys.argv[1:] == ["experiments"]:
+    if sys.argv[1:2] == ["experiments"]:
         from nullfuse import experiments
 
-        for row in experiments.run_all(spark, sf_dir):
+        for row in experiments.run_all(spark, sf_dir, sys.argv[2:]):
             print(json.dumps(row), flush=True)
         return
     from nullfuse.catalogue import QUERIES
@@ -49,7 +49,7 @@ def main() -> None:
     took: dict[str, float] = {}
     for name in HEADLINE:
         runs = []
-        for _ in range(int(os.environ.get("BENCH_RUNS", "1"))):
+        for _ in range(int(os.environ.get("BENCH_RUNS", "3"))):
             began = time.perf_counter()
             QUERIES[name](spark, sf_dir).write.format("noop").mode("overwrite").save()
             runs.append(time.perf_counter() - began)

@@ -115,6 +115,16 @@ for _c in FIXTURES["gen2_cols"].cols:
 for _c in FIXTURES["docs_meta"].cols:
     _add(f"beta_by_{_c}_docs_meta", _beta("docs_meta", method="partition", partition_by=[_c]), _beta_sql("docs_meta"))
 
+for _c in ("line2", "sz"):
+    _add(f"beta_partition1_survivors_{_c}_docs_meta", _beta("docs_meta", method="partition", partition_by=[_c], null_leg="survivors"), _beta_sql("docs_meta"))
+_add("beta_partition1_np_survivors_docs_meta", _beta("docs_meta", method="partition", partition_by=["line2"], inner="null_pattern", null_leg="survivors"), _beta_sql("docs_meta"))
+_add("beta_partition_k_survivors_docs_meta", _beta("docs_meta", method="partition", partition_by=["line2", "sz"], null_leg="survivors"), _beta_sql("docs_meta"))
+for _c in ("c2", "c5"):
+    _add(f"beta_partition1_survivors_{_c}_gen2_cols", _beta("gen2_cols", method="partition", partition_by=[_c], null_leg="survivors"), _beta_sql("gen2_cols"))
+# no column identifies a tuple: the case for patterns
+for _method in ("null_pattern", "pivot", "auto"):
+    _add(f"beta_{_method}_gen2_5_nokey", _beta("gen2_5_nokey", method=_method), _beta_sql("gen2_5_nokey"))
+
 # ---- unions
 
 
@@ -167,7 +177,7 @@ _add(
     lambda s, d: complement.relation_graph(entities(s, d).groupBy("oid", *_EC).agg(F.min("tid").alias("tid")), _EC, "tid", ["oid"]),
     f"WITH r AS ({_ENT}) SELECT t.tid AS src, u.tid AS dst, 'subsumed_by' AS kind FROM r t JOIN r u ON t.oid = u.oid AND {oracle.below(_EC)} UNION ALL SELECT a.tid, b.tid, 'complements' FROM r a JOIN r b ON a.tid < b.tid AND {oracle.complementing(_EC, ['oid'])}",
 )
-_add("complement_union_people", lambda s, d: complement.complement_union(*people(s, d), within=["nk"]).select(_PC), None)
+_add("complement_union_people", lambda s, d: complement.complement_union(*people(s, d), within=["nk"]).select(_PC), oracle.kappa(_PEOPLE, [c for c in _PC if c != "nk"], ["nk"]))
 _add("fuse_entities", lambda s, d: complement.fuse([entities(s, d).where("tid % 2 = 0").select("oid", "seg", "nk", "bal"), entities(s, d).where("tid % 2 = 1").select("oid", "nk", "st", "prio")], "oid", how="subsume").select("oid", "seg", "nk", "bal", "st", "prio"),
      oracle.beta(f"SELECT oid, seg, nk, bal, NULL::VARCHAR AS st, NULL::VARCHAR AS prio FROM ({_ES}) a WHERE tid % 2 = 0 UNION SELECT oid, NULL, nk, NULL, st, prio FROM ({_ES}) b WHERE tid % 2 = 1", ["oid", "seg", "nk", "bal", "st", "prio"], ["oid"]))
 _add(
@@ -221,7 +231,7 @@ _rule("01", lambda s, d: (lambda a, b: a.minimum_union(b))(*_halves(s, d, True))
 _rule("02", lambda s, d: (lambda a, b: a.minimum_union(b))(*_halves(s, d, False)), ["02"], _CRM_B, _CC)
 _rule("04", lambda s, d: crm(s, d).beta().where(P.AnyOf((P.Compare("bal", ">", 3), P.OneOf("prio", ("1-URGENT", "2-HIGH"))))), ["04"], f"SELECT * FROM ({_CRM_B}) x WHERE bal > 3 OR prio IN ('1-URGENT', '2-HIGH')", _CC)
 _SMALL = "SELECT DISTINCT r_name AS rn, CASE WHEN r_regionkey % 2 = 0 THEN 'e' END AS e FROM {region} UNION SELECT r_name, NULL FROM {region}"
-_NATIONS = f"SELECT DISTINCT nation, bal, stat FROM ({_CRM.sql}) x WHERE nation < 'C'"
+_NATIONS = f"SELECT DISTINCT nation, bal, stat FROM ({_CRM.sql}) x"
 _BN, _BS = oracle.beta(duck(_NATIONS), ["nation", "bal", "stat"], ["nation"]), oracle.beta(duck(_SMALL), ["rn", "e"], ["rn"])
 
 
@@ -330,7 +340,15 @@ def best_vs_greedy(s: SparkSession, d: str) -> DataFrame:
     return s.createDataFrame(rows, "k int, best long, worst long, average double, greedy long, ratio double")
 
 
-_add("best_vs_greedy", best_vs_greedy, None)
+_CHOICES = " UNION ALL ".join(f"SELECT {len(by)} AS k, '{'+'.join(by)}' AS columns, total FROM ({_cost_sql(list(by))}) q" for n in range(1, len(_DC) + 1) for by in combinations(_DC, n))
+_PLACES = ", ".join(f"('{c}', {i})" for i, c in enumerate(_DC))
+_add(
+    "best_vs_greedy", best_vs_greedy,
+    f"WITH cost AS MATERIALIZED ({_CHOICES}), places(name, place) AS (VALUES {_PLACES}), "
+    f"ranked AS (SELECT name, place, row_number() OVER (ORDER BY score, name) AS n FROM ({SQL['greedy_columns_full']}) g JOIN places USING (name)), "
+    "chosen AS (SELECT k, string_agg(name, '+' ORDER BY place) AS columns FROM ranked JOIN (SELECT DISTINCT k FROM cost) c ON n <= k GROUP BY k) "
+    "SELECT *, greedy / greatest(1, best) AS ratio FROM (SELECT CAST(cost.k AS INTEGER) AS k, min(total) AS best, max(total) AS worst, avg(total) AS average, max(CASE WHEN cost.columns = chosen.columns THEN total END) AS greedy FROM cost JOIN chosen ON cost.k = chosen.k GROUP BY cost.k) x",
+)
 
 # ---- around
 

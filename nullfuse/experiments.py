@@ -6,8 +6,7 @@ compare all pairs only run up to ``PAIRWISE`` rows.
 
 from __future__ import annotations
 
-from collections.abc import Iterator
-from itertools import combinations
+from collections.abc import Iterator, Sequence
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -42,7 +41,7 @@ def compare_sizes(spark: SparkSession, sf_dir: str, sizes: tuple[int, ...] = (10
     orders = spark.read.parquet(f"{sf_dir}/orders.parquet").count()
     ways = {
         "partition_simple": {"method": "partition", "partition_by": ["k"]}, "partition_null_pattern": {"method": "partition", "partition_by": ["k"], "inner": "null_pattern"},
-        "null_pattern": {"method": "null_pattern"}, "pivot": {"method": "pivot"}, "simple": {"method": "simple"}, "sql_not_exists": {"method": "sql_not_exists"},
+        "null_pattern": {"method": "null_pattern"}, "pivot": {"method": "pivot"}, "auto": {}, "simple": {"method": "simple"}, "sql_not_exists": {"method": "sql_not_exists"},
     }
     for size in sizes:
         f = generated(0.462, 526, replicas=max(1, -(-size // orders)))
@@ -51,6 +50,9 @@ def compare_sizes(spark: SparkSession, sf_dir: str, sizes: tuple[int, ...] = (10
             if name in ("simple", "sql_not_exists") and size > PAIRWISE:
                 continue
             yield _timed(df, list(f.cols), "sizes", method=name, options=options)
+        # the ordered form needs patterns in a chain: those of a rollup of the same tuples
+        chain = materialize(df.rollup(*f.cols[:4]).agg(F.count("*").alias("n")).drop("n").distinct())
+        yield _timed(chain, list(f.cols[:4]), "sizes_of_a_rollup", method="ordered", options={"method": "ordered"})
 
 
 def partition_columns(spark: SparkSession, sf_dir: str) -> Iterator[dict]:
@@ -61,7 +63,9 @@ def partition_columns(spark: SparkSession, sf_dir: str) -> Iterator[dict]:
         found = costs.profile(df, cols)
         for c in cols:
             total = costs.partition_cost(df, cols, [c]).first()["total"]
-            yield _timed(df, cols, "partition_column", relation=name, column=c, n_distinct=found[c].n_distinct, n_null=found[c].n_null, comparisons=total, options={"method": "partition", "partition_by": [c]})
+            told = {"relation": name, "column": c, "n_distinct": found[c].n_distinct, "n_null": found[c].n_null, "comparisons": total}
+            for leg in ("survivors", "pivot"):
+                yield _timed(df, cols, "partition_column", **told, null_leg=leg, options={"method": "partition", "partition_by": [c], "null_leg": leg})
 
 
 def shares(spark: SparkSession, sf_dir: str) -> Iterator[dict]:
@@ -78,18 +82,21 @@ def widths(spark: SparkSession, sf_dir: str) -> Iterator[dict]:
     for name in ("gen2_5", "gen2_wide20", "gen2_wide40"):
         f = FIXTURES[name]
         df = _relation(spark, sf_dir, f)
-        for method, options in {"partition_simple": {"method": "partition", "partition_by": ["k"]}, "auto": {}}.items():
+        for method, options in {"partition_simple": {"method": "partition", "partition_by": ["k"]}, "auto": {}, "sql_not_exists": {"method": "sql_not_exists"}}.items():
+            if method == "sql_not_exists":
+                df = _relation(spark, sf_dir, f, PAIRWISE)
             yield _timed(df, list(f.cols), "widths", relation=name, columns=len(f.cols), method=method, options=options)
 
 
 def extracted(spark: SparkSession, sf_dir: str) -> Iterator[dict]:
     """Stand-ins for real data at a quarter, half and all of their keys."""
-    for name in ("wide_union", "crm1", "crm2", "crm3", "docs_meta", "pages_meta"):
+    for name in ("wide_union", "crm1", "crm2", "crm3", "docs_meta", "pages_meta", "star_27"):
         f = FIXTURES[name]
         whole = load(spark, sf_dir, name)
         for part in (0.25, 0.5, 1.0):
             df = materialize(whole.where(F.pmod(F.xxhash64(*f.cols), F.lit(1000)) < int(1000 * part)))
-            for method, options in {"partition_simple": {"method": "partition", "partition_by": [f.key]}, "null_pattern": {"method": "null_pattern"}}.items():
+            key = f.key or "o_orderkey"
+            for method, options in {"partition_simple": {"method": "partition", "partition_by": [key]}, "null_pattern": {"method": "null_pattern"}}.items():
                 yield _timed(df, list(f.cols), "extracted", relation=name, part=part, method=method, options=options)
 
 
@@ -99,13 +106,17 @@ def many_columns(spark: SparkSession, sf_dir: str) -> Iterator[dict]:
     df = materialize(load(spark, sf_dir, "docs_meta").select(cols).distinct())
     found = costs.profile(df, cols)
     for k in range(1, len(cols) + 1):
-        totals = {by: costs.partition_cost(df, cols, by).first()["total"] for by in combinations(cols, k)}
+        totals = {r["columns"]: r["total"] for r in costs.enumerate_partitions(df, cols, k).collect()}
         chosen = set(planner.greedy_columns(found, k))
-        own = next(v for by, v in totals.items() if set(by) == chosen)
+        own = next(v for by, v in totals.items() if set(by.split("+")) == chosen)
         best = min(totals.values())
         yield {"experiment": "many_columns", "k": k, "best": best, "worst": max(totals.values()), "average": sum(totals.values()) / len(totals), "greedy": own, "ratio": round(own / max(best, 1), 3)}
 
 
-def run_all(spark: SparkSession, sf_dir: str) -> Iterator[dict]:
-    for experiment in (many_columns, partition_columns, shares, widths, extracted, compare_sizes):
-        yield from experiment(spark, sf_dir)
+EXPERIMENTS = {f.__name__: f for f in (many_columns, partition_columns, shares, widths, extracted, compare_sizes)}
+
+
+def run_all(spark: SparkSession, sf_dir: str, names: Sequence[str] = ()) -> Iterator[dict]:
+    """All workloads, or those named."""
+    for name in names or EXPERIMENTS:
+        yield from EXPERIMENTS[name](spark, sf_dir)

@@ -266,10 +266,25 @@ def _array_groups(t: DataFrame, cols: list[str], keys: list[str]) -> DataFrame:
     return left.unionByName(large.alias("t").join(large.alias("u"), _and([*_same(keys), _subsumed(cols, words)]), "left_anti"))
 
 
-def _partition(t: DataFrame, cols: list[str], within: list[str], by: Sequence[str], inner: str) -> DataFrame:
+def _uncovered(victims: DataFrame, subsumers: DataFrame, cols: list[str], within: list[str], cap: int) -> DataFrame:
+    """Victims that no subsumer covers, by comparing each with each (those of equal ``within``)."""
+    words = words_of(victims)
+    if within:
+        return victims.alias("t").join(subsumers.alias("u"), _and([*_same(within), _subsumed(cols, words)]), "left_anti")
+    if (n := victims.count()) > cap:
+        raise TooLarge(f"{n} tuples have NULL in the partitioning columns, more than {cap}: take null_leg='pivot'")
+    hit = F.broadcast(victims.alias("t")).join(subsumers.alias("u"), _subsumed(cols, words)).select(*(of("t", c) for c in cols)).distinct()  # victims: at most cap rows
+    return victims.alias("t").join(hit.alias("u"), _and([of("t", c).eqNullSafe(of("u", c)) for c in cols]), "left_anti")
+
+
+def _partition(t: DataFrame, cols: list[str], within: list[str], by: Sequence[str], inner: str, null_leg: str = "pivot", cap: int = PAIRWISE_ROWS) -> DataFrame:
     """Tuples meet only within equal values of the partitioning columns; those with NULL
     there meet every partition that agrees on what they have. ``inner``: simple (join),
-    array, or null_pattern for the comparison inside."""
+    array, or null_pattern for the comparison inside. ``null_leg``: the NULL partition
+    looks up another column (pivot), or what is left of it after a removal inside meets
+    what is left of the others, each with each (survivors; its victims are capped)."""
+    if null_leg not in ("pivot", "survivors"):
+        raise ValueError(f"null_leg is pivot or survivors, not {null_leg}")
     by = list(by)
     unknown = [c for c in by if c not in cols]
     if unknown or not by:
@@ -282,6 +297,9 @@ def _partition(t: DataFrame, cols: list[str], within: list[str], by: Sequence[st
         other = [c for c in cols if c not in by]
         keyed = prepared_again(full, other)
         done = restored(_null_pattern_anti(keyed, keyed, other, inside), t) if other else full
+        if null_leg == "survivors":
+            done, left = materialize(done), materialize(_null_pattern_anti(rest, rest, cols, within))
+            return done.unionByName(_uncovered(left, done, cols, within, cap))
         return done.unionByName(_null_pattern_anti(rest, t, cols, within))
     if inner == "array":
         done = _array_groups(full, cols, inside)
@@ -291,6 +309,12 @@ def _partition(t: DataFrame, cols: list[str], within: list[str], by: Sequence[st
         raise ValueError(f"inner is simple, array or null_pattern, not {inner}")
     some = _any_present(by)
     partly, null = rest.where(some), rest.where(~some)
+    if null_leg == "survivors":
+        done = materialize(done)
+        if len(by) > 1:
+            done = materialize(done.unionByName(_lattice_anti(partly, t, cols, within, by)))
+        left = materialize(_uncovered(null, null, cols, within, cap))
+        return done.unionByName(_uncovered(left, done, cols, within, cap))
     survivors = [done]
     if len(by) > 1:
         survivors.append(_lattice_anti(partly, t, cols, within, by))
@@ -340,6 +364,7 @@ def remove_subsumed(
     dedupe: bool = True,
     partition_by: Sequence[str] | None = None,
     inner: str = "simple",
+    null_leg: str = "pivot",
     order: Sequence[str] | None = None,
     lineage: str | None = None,
     cap: int = PAIRWISE_ROWS,
@@ -363,6 +388,7 @@ def remove_subsumed(
     if method == "auto":
         from nullfuse.plans.planner import choose_method
 
+        t = materialize(t)  # read several times by the choice, and by the method
         plan = choose_method(t, chosen, within)
         method, by, inner = plan.method, plan.partition_by, plan.inner
     if method == "partition" and not by:
@@ -376,7 +402,7 @@ def remove_subsumed(
         "simple_grouped": lambda: _simple_grouped(t, chosen, within, cap),
         "sql_not_exists": lambda: _sql_not_exists(t, chosen, within, cap),
         "ordered": lambda: _ordered(t, chosen, within, order),
-        "partition": lambda: _partition(t, chosen, within, by, inner),
+        "partition": lambda: _partition(t, chosen, within, by, inner, null_leg, cap),
         "null_pattern": lambda: _null_pattern_anti(t, t, chosen, within),
         "null_pattern_merge": lambda: _null_pattern_anti(t, t, chosen, within, merge=True),
         "null_pattern_levels": lambda: _levels(t, chosen, within),

@@ -8,7 +8,7 @@ from collections.abc import Callable, Sequence
 from dataclasses import dataclass
 from itertools import combinations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from nullfuse.functions.tuples import null_mask, null_pattern, of
@@ -79,13 +79,28 @@ def partition_cost(df: DataFrame, cols: Sequence[str], by: Sequence[str], within
 
 
 def enumerate_partitions(df: DataFrame, cols: Sequence[str], k: int) -> DataFrame:
-    """(columns, total) for all choices of k columns; columns joined by +."""
-    tuples = df.select(*cols).distinct().cache()
-    try:
-        rows = [("+".join(by), partition_cost(tuples, cols, by).first()["total"]) for by in combinations(cols, k)]
-    finally:
-        tuples.unpersist()
-    return df.sparkSession.createDataFrame(rows, "columns string, total long")
+    """(columns, total) for all choices of k columns; columns joined by +.
+
+    One pass over the tuples: each stands under every choice, cut down to its columns,
+    and what follows is counted from the sizes of these groups.
+    """
+    if len(cols) > 12:
+        raise ValueError("choices of more than 12 columns are too many to list")
+    chosen = {sum(1 << i for i in c): "+".join(cols[i] for i in c) for c in combinations(range(len(cols)), k)}
+
+    def cut(by: str) -> list[Column]:
+        return [F.when(F.col(by).bitwiseAND(F.lit(1 << i)) != 0, of(None, c)).alias(c) for i, c in enumerate(cols)]
+
+    tuples = df.select(*cols).distinct().withColumn("__k", F.explode(F.array(*map(F.lit, chosen))))
+    sizes = tuples.select("__k", *cut("__k")).groupBy("__k", *cols).agg(F.count("*").alias("__s")).withColumn("__m", null_mask(cols))
+    inside = sizes.groupBy("__k").agg(F.sum(F.col("__s") * (F.col("__s") - 1)).alias("inside"))
+    lower = F.filter(F.sequence(F.lit(0), F.lit((1 << len(cols)) - 1)), lambda x: (x.bitwiseAND(F.col("__m")) == x) & (x != F.col("__m")))
+    under = sizes.withColumn("__d", F.explode(lower)).select("__k", "__d", "__s", *cut("__d")).groupBy("__k", "__d", *cols).agg(F.sum("__s").alias("__big"))
+    small = sizes.where("__m <> __k").alias("t")
+    on = [F.col("t.__k") == F.col("u.__k"), F.col("t.__m") == F.col("u.__d"), *(of("t", c).eqNullSafe(of("u", c)) for c in cols)]
+    across = small.join(under.alias("u"), on).groupBy(F.col("t.__k").alias("__k")).agg(F.sum(F.col("t.__s") * F.col("u.__big")).alias("across"))
+    names = F.create_map(*(x for key, name in chosen.items() for x in (F.lit(key), F.lit(name))))
+    return inside.join(across, "__k", "left").select(names[F.col("__k")].alias("columns"), (F.col("inside") + F.coalesce("across", F.lit(0))).cast("long").alias("total"))
 
 
 def describe_relation(df: DataFrame, cols: Sequence[str]) -> DataFrame:

@@ -183,3 +183,35 @@ def test_outer_join_by_minimum_union(spark):
     assert {tuple(r) for r in union.full_outer_via_minunion(a, b, ["k"]).select("k", "a", "b").collect()} == want
     want = {tuple(r) for r in a.join(b, "k", "left").select("k", "a", "b").collect()}
     assert {tuple(r) for r in union.optional(a, b, ["k"]).select("k", "a", "b").collect()} == want
+
+
+@pytest.mark.parametrize("inner", ["simple", "array", "null_pattern"])
+@pytest.mark.parametrize("by", [["a"], ["a", "b"]])
+def test_null_partition_by_its_survivors(spark, inner, by):
+
+    rows = [r for r in itertools.product([None, 1, 2], [None, 1], [None, 5, 6]) if sum(x or 0 for x in r) % 4 != 3]
+    df = spark.createDataFrame(rows + rows[:3], "a int, b int, c int")
+    want = {r for r in rows if not any(r != u and all(x is None or x == y for x, y in zip(r, u, strict=True)) for u in rows)}
+    for leg in ("survivors", "pivot"):
+        got = subsumption.remove_subsumed(df, method="partition", partition_by=by, inner=inner, null_leg=leg)
+        assert {tuple(r) for r in got.collect()} == want, leg
+    with pytest.raises(ValueError, match="null_leg"):
+        subsumption.remove_subsumed(df, method="partition", partition_by=by, null_leg="other")
+
+
+def test_too_large_a_null_partition_is_refused(spark):
+    df = spark.createDataFrame([(None, i) for i in range(20)] + [(1, 1)], "a int, b int")
+    with pytest.raises(subsumption.TooLarge):
+        subsumption.remove_subsumed(df, method="partition", partition_by=["a"], null_leg="survivors", cap=5)
+
+
+def test_all_choices_cost_what_each_costs(spark):
+    from itertools import combinations
+
+    from nullfuse.plans import costs
+
+    rows = [(i % 3 or None, i % 5 or None, None if i % 4 else i, i % 2) for i in range(60)]
+    df = spark.createDataFrame(rows, "a int, b int, c int, d int")
+    for k in (1, 2, 4):
+        got = {r["columns"]: r["total"] for r in costs.enumerate_partitions(df, list("abcd"), k).collect()}
+        assert got == {"+".join(by): costs.partition_cost(df, list("abcd"), by).first()["total"] for by in combinations("abcd", k)}
