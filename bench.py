@@ -21,6 +21,10 @@ HEADLINE = (
 )
 
 
+#: A query is run again (up to BENCH_RUNS times; the first run then only warms up) until it has taken this long.
+REPEAT_SECONDS = 20
+
+
 def session() -> SparkSession:
     cores = os.environ.get("BENCH_CPUS", "8")
     spark = (
@@ -53,6 +57,8 @@ def main() -> None:
             began = time.perf_counter()
             QUERIES[name](spark, sf_dir).write.format("noop").mode("overwrite").save()
             runs.append(time.perf_counter() - began)
+            if sum(runs) > REPEAT_SECONDS:
+                break
         took[name] = round(statistics.median(runs[1:] or runs), 3)
     print(json.dumps({"metric": "headline_seconds", "value": round(sum(took.values()), 3), "unit": "sec", "queries": took, "sf": sf_dir.rstrip("/").rsplit("/", 1)[-1]}))
 
