@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from nullfuse.functions.tuples import null_pattern
-from nullfuse.operators import complement, subsumption, union
+from nullfuse.operators import complement, joins, subsumption, union
 from nullfuse.plans import algebra, costs, oracle, planner
 from nullfuse.plans import predicates as P
 from nullfuse.sources.fixtures import FIXTURES, PEOPLE_A, PEOPLE_B, duck, load, select
@@ -415,6 +415,71 @@ _add(
 )
 
 
+def _days(c: str) -> F.Column:
+    return F.datediff(F.col(c), F.lit("1970-01-01")).cast("long")
+
+
+def range_join_balances(s: SparkSession, d: str) -> DataFrame:
+    """Customers whose balance lies within 20 of a supplier's, or, for every tenth supplier, within 500."""
+    from nullfuse.sources.tables import table
+
+    reach = F.when(F.col("s_suppkey") % 10 == 0, 500.0).otherwise(20.0)
+    bands = table(s, d, "supplier").select("s_suppkey", (F.col("s_acctbal") - reach).alias("low"), (F.col("s_acctbal") + reach).alias("high"))
+    return joins.range_join(table(s, d, "customer").select("c_custkey", "c_acctbal"), bands, "c_acctbal", "low", "high").select("s_suppkey", "c_custkey")
+
+
+_BAND = "CASE WHEN s_suppkey % 10 = 0 THEN 500.0::DOUBLE ELSE 20.0::DOUBLE END"
+_add("range_join_balances", range_join_balances, f"SELECT s_suppkey, c_custkey FROM supplier JOIN customer ON c_acctbal >= s_acctbal - {_BAND} AND c_acctbal <= s_acctbal + {_BAND}")
+
+
+def overlapping_orders(s: SparkSession, d: str) -> DataFrame:
+    """Pairs of a customer's orders whose spans from order to last shipment overlap."""
+    from nullfuse.sources.tables import table
+
+    shipped = table(s, d, "lineitem").groupBy(F.col("l_orderkey").alias("o_orderkey")).agg(F.max(_days("l_shipdate")).alias("last"))
+    spans = table(s, d, "orders").join(shipped, "o_orderkey").select("o_custkey", F.col("o_orderkey").alias("a"), _days("o_orderdate").alias("a_from"), F.col("last").alias("a_to"))
+    others = spans.select("o_custkey", F.col("a").alias("b"), F.col("a_from").alias("b_from"), F.col("a_to").alias("b_to"))
+    return joins.overlap_join(spans, others, ("a_from", "a_to"), ("b_from", "b_to"), ["o_custkey"]).where("a < b").select("o_custkey", "a", "b")
+
+
+_add(
+    "overlapping_orders", overlapping_orders,
+    "WITH s AS (SELECT o_custkey, o_orderkey, CAST(o_orderdate AS DATE) AS f, t FROM orders JOIN (SELECT l_orderkey, max(CAST(l_shipdate AS DATE)) AS t FROM lineitem GROUP BY l_orderkey) l ON l_orderkey = o_orderkey WHERE CAST(o_orderdate AS DATE) <= t) "
+    "SELECT x.o_custkey, x.o_orderkey AS a, y.o_orderkey AS b FROM s x JOIN s y ON x.o_custkey = y.o_custkey AND x.o_orderkey < y.o_orderkey AND x.f <= y.t AND y.f <= x.t",
+)
+
+
+def last_orders(s: SparkSession, d: str) -> DataFrame:
+    """Each customer with the three last orders, customers without any included."""
+    from nullfuse.sources.tables import table
+
+    orders = table(s, d, "orders").select(F.col("o_custkey").alias("c_custkey"), "o_orderkey", "o_orderdate")
+    return joins.lateral_first(table(s, d, "customer").select("c_custkey"), orders, ["c_custkey"], [F.desc("o_orderdate"), F.asc("o_orderkey")], 3, outer=True).select("c_custkey", "o_orderkey")
+
+
+_add("last_orders", last_orders, "SELECT c_custkey, o_orderkey FROM customer LEFT JOIN (SELECT *, row_number() OVER (PARTITION BY o_custkey ORDER BY o_orderdate DESC, o_orderkey) AS n FROM orders) o ON o_custkey = c_custkey AND n <= 3")
+
+
+def windowed_merges(s: SparkSession, d: str) -> DataFrame:
+    """Complementing extracts of a user's events merged within each day."""
+    from nullfuse.sources.tables import table
+    from nullfuse.streaming.windows import windowed_complementation
+
+    part = F.col("event_id") % 3
+    events = table(s, d, "events").select(
+        F.col("ts").cast("timestamp_ntz").alias("ts"), "user_id",
+        F.when(part != 0, F.col("event_type")).alias("kind"), F.when(part != 1, F.floor("value")).alias("v"), F.when(part != 2, F.hour("ts").cast("bigint")).alias("h"),
+    )
+    return windowed_complementation(events, "ts", ["user_id"], ["kind", "v", "h"], "1 day").select(F.col("window_start").cast("timestamp_ntz").alias("day"), "user_id", "kind", "v", "h")
+
+
+_EXTRACTS = (
+    "SELECT DISTINCT CAST(date_trunc('day', ts) AS TIMESTAMP) AS day, user_id, CASE WHEN event_id % 3 <> 0 THEN event_type END AS kind, "
+    "CASE WHEN event_id % 3 <> 1 THEN CAST(floor(value) AS BIGINT) END AS v, CASE WHEN event_id % 3 <> 2 THEN CAST(hour(ts) AS BIGINT) END AS h FROM events"
+)
+_add("windowed_merges", windowed_merges, oracle.kappa(_EXTRACTS, ["kind", "v", "h"], ["day", "user_id"]))
+
+
 def beta_as_except(s: SparkSession, d: str) -> DataFrame:
     """All tuples except the victims."""
     r = load(s, d, "crm1").select(_CC).distinct()

@@ -42,17 +42,41 @@ class MaximalTuples:
                 yield (*key, *body)
 
 
+class MergedTuples:
+    """Tuples of a partition with every maximal complementing set merged; the first ``keys``
+    columns (as many as the first argument says) are not compared."""
+
+    def __init__(self) -> None:
+        self.groups: dict[tuple, list[tuple]] = {}
+
+    @staticmethod
+    def analyze(keys: AnalyzeArgument, rows: AnalyzeArgument) -> AnalyzeResult:
+        return MaximalTuples.analyze(keys, rows)
+
+    def eval(self, keys: int, row: Row) -> None:
+        own = tuple(row)
+        self.groups.setdefault(own[:keys], []).append(own[keys:])
+
+    def terminate(self):
+        from nullfuse.operators.complement import merge_tuples
+
+        for key, group in self.groups.items():
+            for body in merge_tuples(group):
+                yield (*key, *body)
+
+
 def _below(t: tuple, u: tuple) -> bool:
     return all(x is None or x == y for x, y in zip(t, u, strict=True)) and sum(x is None for x in u) < sum(x is None for x in t)
 
 
 def register(spark: SparkSession) -> None:
-    """SQL names: remove_subsumed(n_keys, TABLE(t) PARTITION BY k), subsumes(array, array),
+    """SQL names: remove_subsumed and merge_complements (n_keys, TABLE(t) PARTITION BY k), subsumes(array, array),
     null_pattern(array), null_count(array), null_mask(array); arrays hold a tuple's values."""
     from pyspark.sql.functions import udtf
 
     ship(spark)
     spark.udtf.register("remove_subsumed", udtf(MaximalTuples))
+    spark.udtf.register("merge_complements", udtf(MergedTuples))
     for text in (
         "null_count(t ARRAY<STRING>) RETURNS INT RETURN size(filter(t, x -> x IS NULL))",
         "null_pattern(t ARRAY<STRING>) RETURNS STRING RETURN array_join(transform(t, x -> CASE WHEN x IS NULL THEN '0' ELSE '1' END), '')",

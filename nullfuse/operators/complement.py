@@ -10,7 +10,7 @@ from __future__ import annotations
 from collections.abc import Iterator, Sequence
 from functools import reduce
 
-import pandas as pd
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -24,6 +24,7 @@ from nullfuse.shipping import ship
 from nullfuse.storage import materialize
 
 TID = "__tid"
+OBJECT = "__object"
 
 
 class TooManySets(ValueError):
@@ -37,7 +38,7 @@ def _numbered(df: DataFrame, cols: list[str], within: list[str], lineage: str |
 
 
 def _edges(t: DataFrame, cols: list[str], within: list[str], count_within: bool) -> DataFrame:
-    """(a, b) with a < b for each complementing pair. Tuples meet under their values, and a
+    """(a, b) with a < b, and a hash of ``within`` if there is any, for each complementing pair. Tuples meet under their values, and a
     pair counts under its first common column only."""
     words = words_of(t)
     ids = F.array(*(F.when(of(None, c).isNotNull(), F.struct(F.lit(i).alias("i"), F.xxhash64(of(None, c)).alias("h"))) for i, c in enumerate(cols)))
@@ -59,7 +60,8 @@ def _edges(t: DataFrame, cols: list[str], within: list[str], count_within: bool)
     fits = [of("a", c).isNull() | of("b", c).isNull() | (of("a", c) == of("b", c)) for c in cols]
     where = [F.coalesce(*first) == of("a", "__p")["i"]] if first else []
     on: Column = reduce(lambda p, q: p & q, [*same, of("a", "__p")["i"] == of("b", "__p")["i"], of("a", "__p")["h"] == of("b", "__p")["h"], of("a", TID) < of("b", TID), *where, one_way, other_way, *fits])
-    return a.join(b, on).select(of("a", TID).alias("a"), of("b", TID).alias("b"))
+    inside = [F.xxhash64(*(of("a", c) for c in within)).alias(OBJECT)] if within else []
+    return a.join(b, on).select(of("a", TID).alias("a"), of("b", TID).alias("b"), *inside)
 
 
 def complement_edges(df: DataFrame, cols: Sequence[str], id_col: str, within: Sequence[str] = (), count_within: bool = False) -> DataFrame:
@@ -97,22 +99,52 @@ def maximal_cliques(edges: Sequence[tuple[int, int]], max_sets: int) -> list[lis
     return found
 
 
+def _alike(x: object, y: object) -> bool:
+    return x == y or (x != x and y != y)
+
+
+def merge_tuples(rows: Sequence[tuple], max_sets: int = 200_000) -> list[tuple]:
+    """The distinct tuples of one group with every maximal complementing set merged, for groups that
+    one task holds anyway. NaN is a value equal to itself; more than ``max_sets`` sets raise."""
+    rows = list(dict.fromkeys(rows))
+    edges = []
+    for j, y in enumerate(rows):
+        for i, x in enumerate(rows[:j]):
+            held = [(a is not None, b is not None) for a, b in zip(x, y, strict=True)]
+            if (True, True) in held and (True, False) in held and (False, True) in held and all(a is None or b is None or _alike(a, b) for a, b in zip(x, y, strict=True)):
+                edges.append((i, j))
+    sets = maximal_cliques(edges, max_sets) if edges else []
+    merged = [tuple(next((rows[i][c] for i in s if rows[i][c] is not None), None) for c in range(len(rows[0]))) for s in sets]
+    paired = {i for e in edges for i in e}
+    return list(dict.fromkeys([*merged, *(r for i, r in enumerate(rows) if i not in paired)]))
+
+
 def _sets(t: DataFrame, cols: list[str], within: list[str], count_within: bool, max_component: int, max_sets: int) -> DataFrame:
     """(set_id, tid): members of the maximal complementing sets of two tuples or more."""
     ship(t.sparkSession)
     edges = materialize(_edges(t, cols, within, count_within))
-    roots = connected_components(edges).withColumnRenamed("node", "a")
-    grouped = edges.join(roots, "a").select("root", "a", "b")
-
-    def cliques(frame: pd.DataFrame) -> pd.DataFrame:
-        nodes = set(frame["a"]) | set(frame["b"])
-        if len(nodes) > max_component:
-            raise TooManySets(f"{len(nodes)} tuples hang together around tuple {min(nodes)}; at most {max_component} are allowed")
-        sets = maximal_cliques(list(zip(frame["a"].tolist(), frame["b"].tolist(), strict=True)), max_sets)
-        root = int(frame["root"].iloc[0])
-        return pd.DataFrame([(root, i, v) for i, s in enumerate(sets) for v in s], columns=["root", "number", TID])
-
-    return grouped.groupBy("root").applyInPandas(cliques, f"root long, number long, {TID} long")
+    grouped = None
+    if within:  # an object bounds its components: no rounds, unless one is too large to be held whole
+        sizes = edges.select(OBJECT, F.explode(F.array("a", "b")).alias("node")).distinct().groupBy(OBJECT).count()
+        if sizes.where(F.col("count") > max_component).isEmpty():
+            grouped = edges.select(F.col(OBJECT).alias("root"), "a", "b")
+    if grouped is None:
+        roots = materialize(connected_components(edges).withColumnRenamed("node", "a"))
+        large = roots.groupBy("root").count().orderBy(F.desc("count"), "root").first()
+        if large and large["count"] > max_component:  # before any worker loads a component
+            raise TooManySets(f"{large['count']} tuples hang together around tuple {large['root']}; at most {max_component} are allowed")
+        grouped = edges.join(roots, "a").select("root", "a", "b")
+
+    def cliques(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            out: list[tuple[int, int, int]] = []
+            for row in batch.to_pylist():
+                sets = maximal_cliques([(e["a"], e["b"]) for e in row["pairs"]], max_sets)
+                out += [(row["root"], i, v) for i, s in enumerate(sets) for v in s]
+            yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in out], pa.int64()) for i in range(3)], ["root", "number", TID])
+
+    pairs = grouped.groupBy("root").agg(F.collect_list(F.struct("a", "b")).alias("pairs"))  # at most max_component tuples
+    return pairs.mapInArrow(cliques, f"root long, number long, {TID} long")
 
 
 def maximal_complementing_sets(df: DataFrame, cols: Sequence[str], id_col: str, within: Sequence[str] = (), count_within: bool = False, max_component: int = 5000, max_sets: int = 200_000) -> DataFrame:

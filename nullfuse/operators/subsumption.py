@@ -23,6 +23,8 @@ from nullfuse.storage import materialize
 PAIRWISE_ROWS = 200_000
 #: Pattern pairs that go to the executors as a broadcast table.
 PATTERN_PAIRS = 200_000
+#: A value is hot if more tuples than HOT_ROWS, and more than one in HOT_SHARE, hold it.
+HOT_ROWS, HOT_SHARE = 20_000, 200
 #: Rows of a group up to which it is compared as an array.
 ARRAY_ROWS = 256
 
@@ -234,20 +236,63 @@ def _selectivity(t: DataFrame, cols: Sequence[str]) -> list[str]:
     return [c for _, c in sorted(((-(row[f"d{i}"] or 0), c) for i, c in enumerate(cols)), key=lambda x: x[0])]
 
 
+def _hot_values(t: DataFrame, cols: Sequence[str]) -> dict[str, list[int]]:
+    """By column, hashes of the values that more than HOT_ROWS tuples and a HOT_SHARE-th of all
+    tuples hold: at most HOT_SHARE a column, however large t is."""
+    n = t.count()
+    if n <= HOT_ROWS:
+        return {}
+    held = t.select(F.explode(_held(cols)).alias("p")).groupBy("p").count().where(F.col("count") > max(HOT_ROWS, n // HOT_SHARE))
+    found: dict[str, list[int]] = {}
+    for r in held.select("p.i", "p.h").collect():
+        found.setdefault(cols[r["i"]], []).append(r["h"])
+    return found
+
+
+def _value(i: int, c: str) -> Column:
+    return F.struct(F.lit(i).alias("i"), F.xxhash64(of(None, c)).alias("h"))
+
+
+def _held(cols: Sequence[str], hot: dict[str, list[int]] | None = None) -> Column:
+    """A tuple's values, as (place of the column, hash), without the hot ones."""
+    return F.filter(F.array(*(F.when(_cold(c, hot or {}), _value(i, c)) for i, c in enumerate(cols))), lambda x: x.isNotNull())
+
+
+def _cold(c: str, hot: dict[str, list[int]]) -> Column:
+    there = of(None, c).isNotNull()
+    return there & ~F.xxhash64(of(None, c)).isin(hot[c]) if c in hot else there
+
+
 def _pivot_anti(victims: DataFrame, subsumers: DataFrame, cols: list[str], within: list[str]) -> DataFrame:
-    """A victim looks up its most selective value; a subsumer stands under each of its own."""
+    """A victim looks up its most selective value; a subsumer stands under each of its own.
+
+    No one stands under hot values. Victims that have no other value are of few kinds:
+    they are looked up whole, among the subsumers cut down to their patterns; only where
+    patterns are too many for that they look up a hot value."""
     order = _selectivity(subsumers, cols)
-    words = words_of(victims)
-    probe = F.coalesce(*(F.when(of(None, c).isNotNull(), F.struct(F.lit(i).alias("i"), F.xxhash64(of(None, c)).alias("h"))) for i, c in enumerate(order)))
-    held = F.filter(F.array(*(F.when(of(None, c).isNotNull(), F.struct(F.lit(i).alias("i"), F.xxhash64(of(None, c)).alias("h"))) for i, c in enumerate(order))), lambda x: x.isNotNull())
-    some = victims.where(F.col(NULLS) < len(cols)).withColumn("__p", probe)
-    under = subsumers.where(F.col(NULLS) < len(cols) - 1).select(*within, *cols, *words, NULLS, F.explode(held).alias("__p"))
-    on = _and([*_same(within), of("t", "__p")["i"] == of("u", "__p")["i"], of("t", "__p")["h"] == of("u", "__p")["h"], _subsumed(cols, words)])
-    kept = some.alias("t").join(under.alias("u"), on, "left_anti").drop("__p")
+    hot = {} if within else _hot_values(subsumers, order)
+    some = victims.where(F.col(NULLS) < len(cols)).withColumn("__p", F.coalesce(*(F.when(_cold(c, hot), _value(i, c)) for i, c in enumerate(order))))
+    kept = _probed(some.where(F.col("__p").isNotNull()) if hot else some, subsumers, cols, within, _held(order, hot))
+    if hot:
+        common = some.where(F.col("__p").isNull()).drop("__p")
+        try:
+            whole = _null_pattern_anti(common, subsumers, cols, within)
+        except TooLarge:
+            first = F.coalesce(*(F.when(of(None, c).isNotNull(), _value(i, c)) for i, c in enumerate(order)))
+            whole = _probed(common.withColumn("__p", first), subsumers, cols, within, _held(order))
+        kept = kept.unionByName(whole)
     empty = victims.where(F.col(NULLS) == len(cols))
     return kept.unionByName(_drop_empty(empty, subsumers, cols, within))
 
 
+def _probed(some: DataFrame, subsumers: DataFrame, cols: list[str], within: list[str], held: Column) -> DataFrame:
+    """Tuples with a value __p to look up, without those that a subsumer standing under it covers."""
+    words = words_of(some)
+    under = subsumers.where(F.col(NULLS) < len(cols) - 1).select(*within, *cols, *words, NULLS, F.explode(held).alias("__p"))
+    on = _and([*_same(within), of("t", "__p")["i"] == of("u", "__p")["i"], of("t", "__p")["h"] == of("u", "__p")["h"], _subsumed(cols, words)])
+    return some.alias("t").join(under.alias("u"), on, "left_anti").drop("__p")
+
+
 # ---- partitioning
 
 

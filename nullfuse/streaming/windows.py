@@ -10,10 +10,13 @@ from collections.abc import Iterator, Sequence
 from functools import reduce
 
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.streaming.listener import StreamingQueryListener
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
+from nullfuse.operators.complement import merge_tuples
 from nullfuse.operators.union import remove_subsumed_across
 from nullfuse.operators.subsumption import remove_subsumed
 from nullfuse.shipping import ship
@@ -25,6 +28,14 @@ def _subsumed(x: Column, y: Column, cols: Sequence[str]) -> Column:
     return reduce(lambda a, b: a & b, held) & reduce(lambda a, b: a | b, more)
 
 
+def _grouped(stream: DataFrame, time: str, keys: Sequence[str], cols: Sequence[str], window: str, slide: str | None, late: str, session: bool) -> DataFrame:
+    """w, keys, g: the distinct tuples of each key and window as an array of structs."""
+    span = F.session_window(time, window) if session else F.window(time, window, slide) if slide else F.window(time, window)
+    if stream.isStreaming:
+        stream = stream.withWatermark(time, late)
+    return stream.groupBy(span.alias("w"), *keys).agg(F.collect_set(F.struct(*cols)).alias("g"))
+
+
 def windowed_subsumption(stream: DataFrame, time: str, keys: Sequence[str], cols: Sequence[str], window: str = "1 hour", slide: str | None = None, late: str = "10 minutes", session: bool = False) -> DataFrame:
     """window_start, window_end, keys, cols: what the removal leaves of each key and window.
 
@@ -32,15 +43,65 @@ def windowed_subsumption(stream: DataFrame, time: str, keys: Sequence[str], cols
     tuples in one window; choose keys and windows so that this stays small. Rows
     behind the watermark are dropped and counted by Spark.
     """
-    span = F.session_window(time, window) if session else F.window(time, window, slide) if slide else F.window(time, window)
-    if stream.isStreaming:
-        stream = stream.withWatermark(time, late)
-    groups = stream.groupBy(span.alias("w"), *keys).agg(F.collect_set(F.struct(*cols)).alias("g"))
+    groups = _grouped(stream, time, keys, cols, window, slide, late, session)
     left = F.filter("g", lambda x: ~F.exists("g", lambda y: _subsumed(x, y, cols)))
     flat = groups.select(F.col("w.start").alias("window_start"), F.col("w.end").alias("window_end"), *keys, F.explode(left).alias("t"))
     return flat.select("window_start", "window_end", *keys, "t.*")
 
 
+def windowed_complementation(stream: DataFrame, time: str, keys: Sequence[str], cols: Sequence[str], window: str = "1 hour", slide: str | None = None, late: str = "10 minutes", session: bool = False, max_sets: int = 200_000) -> DataFrame:
+    """window_start, window_end, keys, cols: each key and window's tuples with complements merged.
+
+    Streams (append mode) and batches alike; choose keys and windows so that a group
+    stays small. Merging is not monotone either, so groups leave when their window
+    closes. More than ``max_sets`` sets in a group raise.
+    """
+    ship(stream.sparkSession)
+    groups = _grouped(stream, time, keys, cols, window, slide, late, session)
+    heads, names = ["window_start", "window_end", *keys], list(cols)
+    flat = groups.select(F.col("w.start").alias("window_start"), F.col("w.end").alias("window_end"), *keys, "g")
+    schema = flat.select(*heads, F.explode("g").alias("t")).select(*heads, "t.*").schema
+
+    def merged(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            at: list[int] = []
+            out: list[tuple] = []
+            for i, group in enumerate(batch.column("g").to_pylist()):
+                for row in merge_tuples([tuple(t[c] for c in names) for t in group], max_sets):
+                    at.append(i)
+                    out.append(row)
+            kind = batch.schema.field("g").type.value_type
+            own = [pa.array([row[j] for row in out], kind.field(c).type) for j, c in enumerate(names)]
+            place = pa.array(at, pa.int64())
+            yield pa.RecordBatch.from_arrays([*(batch.column(h).take(place) for h in heads), *own], [*heads, *names])
+
+    return flat.mapInArrow(merged, schema)
+
+
+class LateRows(StreamingQueryListener):
+    """Rows that came behind the watermark, by query name: ``spark.streams.addListener(LateRows())``.
+
+    Spark counts them where state is kept: before a windowed aggregate equal rows of
+    a task may have become one already.
+    """
+
+    def __init__(self) -> None:
+        self.dropped: dict[str, int] = {}
+
+    def onQueryStarted(self, event) -> None:  # noqa: N802  names are Spark's
+        pass
+
+    def onQueryProgress(self, event) -> None:  # noqa: N802
+        name = event.progress.name or str(event.progress.id)
+        self.dropped[name] = self.dropped.get(name, 0) + sum(s.numRowsDroppedByWatermark for s in event.progress.stateOperators)
+
+    def onQueryIdle(self, event) -> None:  # noqa: N802
+        pass
+
+    def onQueryTerminated(self, event) -> None:  # noqa: N802
+        pass
+
+
 def keyed_maximal_set(stream: DataFrame, time: str, key: str, cols: Sequence[str], idle: str = "1 hour", late: str = "10 minutes") -> DataFrame:
     """key and cols (as strings): each key's surviving tuples, emitted when no row came for ``idle``.
 
