@@ -36,8 +36,8 @@ def _timed(df: DataFrame, cols: list[str], experiment: str, runs: int = RUNS, **
     return {"experiment": experiment, **what, "rows": df.count(), "seconds": round(seconds, 3)}
 
 
-def compare_sizes(spark: SparkSession, sf_dir: str, sizes: tuple[int, ...] = (10_000, 100_000, 1_000_000, 5_000_000)) -> Iterator[dict]:
-    """Methods against size; generated, two fifths NULL, 5 % subsumed, partitioned by the real-world id."""
+def compare_sizes(spark: SparkSession, sf_dir: str, sizes: tuple[int, ...] = (10_000, 100_000, 1_000_000, 5_000_000), methods: Sequence[str] = (), runs: int = RUNS) -> Iterator[dict]:
+    """Methods (all, or those named) against size; generated, two fifths NULL, 5 % subsumed, partitioned by the real-world id."""
     orders = spark.read.parquet(f"{sf_dir}/orders.parquet").count()
     ways = {
         "partition_simple": {"method": "partition", "partition_by": ["k"]}, "partition_null_pattern": {"method": "partition", "partition_by": ["k"], "inner": "null_pattern"},
@@ -47,12 +47,14 @@ def compare_sizes(spark: SparkSession, sf_dir: str, sizes: tuple[int, ...] = (10
         f = generated(0.462, 526, replicas=max(1, -(-size // orders)))
         df = _relation(spark, sf_dir, f, size)
         for name, options in ways.items():
-            if name in ("simple", "sql_not_exists") and size > PAIRWISE:
+            if (methods and name not in methods) or (name in ("simple", "sql_not_exists") and size > PAIRWISE):
                 continue
-            yield _timed(df, list(f.cols), "sizes", method=name, options=options)
+            yield _timed(df, list(f.cols), "sizes", runs, method=name, options=options)
+        if methods and "ordered" not in methods:
+            continue
         # the ordered form needs patterns in a chain: those of a rollup of the same tuples
         chain = materialize(df.rollup(*f.cols[:4]).agg(F.count("*").alias("n")).drop("n").distinct())
-        yield _timed(chain, list(f.cols[:4]), "sizes_of_a_rollup", method="ordered", options={"method": "ordered"})
+        yield _timed(chain, list(f.cols[:4]), "sizes_of_a_rollup", runs, method="ordered", options={"method": "ordered"})
 
 
 def partition_columns(spark: SparkSession, sf_dir: str) -> Iterator[dict]:
