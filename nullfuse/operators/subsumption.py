@@ -364,7 +364,8 @@ def _partition(t: DataFrame, cols: list[str], within: list[str], by: Sequence[st
     if len(by) > 1:
         survivors.append(_lattice_anti(partly, t, cols, within, by))
     # the complete NULL partition has no key: each of its tuples looks up another column
-    survivors.append(_pivot_anti(null, t, cols, within))
+    if not null.isEmpty():
+        survivors.append(_pivot_anti(null, t, cols, within))
     return reduce(DataFrame.unionByName, survivors)
 
 
