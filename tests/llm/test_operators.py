@@ -3,6 +3,7 @@
 import hashlib
 import json
 import random
+import time
 import zlib
 
 import numpy as np
@@ -354,6 +355,15 @@ def subsequence_kernel(a, b, decay, reach):
     return sum(v * y[t] for t, v in x.items()) / max(1e-9, (sum(v * v for v in x.values()) * sum(v * v for v in y.values())) ** 0.5)
 
 
+@pytest.mark.parametrize("value", ["z" * 100_000, "xz" * 50_000, "qwertyuiop" * 8_000])
+def test_long_runs_take_time_in_proportion(value):
+    began = time.perf_counter()
+    base, _, most = secret_scan.scan(f"password={value} token: abcdef")
+    assert base == [("assign", 9, 9 + len(value)), ("assign", 17 + len(value), 23 + len(value))]
+    assert most == max(secret_scan.guess_cost(value), secret_scan.guess_cost("abcdef"))
+    assert time.perf_counter() - began < 40  # 100,000 letters alike took over a minute and a half, and the time grew with the square
+
+
 def test_kernel_against_all_subsequences():
     some = ["lalala", "idiot", "idxiot", "banana", "mississippi", "abcabcabc", "letter", "la", "ananas"]
     codes = string_kernel_toxicity.coded(some)[0]
