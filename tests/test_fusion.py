@@ -215,3 +215,15 @@ def test_all_choices_cost_what_each_costs(spark):
     for k in (1, 2, 4):
         got = {r["columns"]: r["total"] for r in costs.enumerate_partitions(df, list("abcd"), k).collect()}
         assert got == {"+".join(by): costs.partition_cost(df, list("abcd"), by).first()["total"] for by in combinations("abcd", k)}
+
+
+def test_crowded_groups_and_large_relations_are_compared_whole(spark, monkeypatch):
+    rng = random.Random(6)
+    rows = [(1, *(rng.choice((N, 1, 2)) for _ in range(3))) for _ in range(60)]
+    loose = [(N, *r[1:]) if i % 3 else r for i, r in enumerate(rows)]
+    monkeypatch.setattr(subsumption, "BLOCK_ROWS", 3)
+    monkeypatch.setattr(subsumption, "PAIRWISE_ROWS", 10)  # these refused more rows before
+    for some in (rows, loose):
+        df = spark.createDataFrame(some, "a int, b int, c int, d int")
+        for options in ({"method": "simple"}, {"method": "simple_grouped"}, {"method": "sql_not_exists"}, {"method": "partition", "partition_by": ["b"], "null_leg": "survivors"}):
+            assert {tuple(r) for r in subsumption.remove_subsumed(df, **options).collect()} == beta(some), options
