@@ -2,6 +2,7 @@
 
 import itertools
 import random
+import re
 
 import pytest
 
@@ -227,3 +228,12 @@ def test_crowded_groups_and_large_relations_are_compared_whole(spark, monkeypatc
         df = spark.createDataFrame(some, "a int, b int, c int, d int")
         for options in ({"method": "simple"}, {"method": "simple_grouped"}, {"method": "sql_not_exists"}, {"method": "partition", "partition_by": ["b"], "null_leg": "survivors"}):
             assert {tuple(r) for r in subsumption.remove_subsumed(df, **options).collect()} == beta(some), options
+
+
+def test_few_victims_of_a_large_group_are_told_apart(spark):
+    """3,000 victims among 6,000 tuples that agree on the only column without NULL: no task compares them all."""
+    rows = [(1, i, i % 7) for i in range(3000)] + [(1, i, N) for i in range(2990, 5990)] + [(1, N, 3), (1, N, 9)]
+    df = spark.createDataFrame(rows, "a int, b int, c int")
+    got = subsumption.remove_subsumed(df, method="partition", partition_by=["a"])
+    assert re.search(r"Join \[a#\w+, b#", got._jdf.queryExecution().executedPlan().toString())
+    assert {tuple(r) for r in got.collect()} == {r for r in rows if r[1:] != (N, 3) and not (r[2] is N and r[1] < 3000)}
