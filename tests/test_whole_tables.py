@@ -2,6 +2,7 @@
 
 from collections import defaultdict
 
+import pytest
 from test_fusion import beta, complements
 
 from nullfuse import catalogue
@@ -57,3 +58,18 @@ def test_fixtures_read_whole_tables(spark):
     assert load(spark, SMALL, "crm2").select("prio", "st").distinct().count() == select(spark, SMALL, "SELECT DISTINCT o_orderpriority, o_orderstatus FROM {orders}").count()
     brands = select(spark, SMALL, "SELECT DISTINCT s_nationkey, p_brand FROM {lineitem} JOIN {supplier} ON l_suppkey = s_suppkey JOIN {part} ON l_partkey = p_partkey")
     assert load(spark, SMALL, "crm3").select("nk", "br").distinct().count() == brands.count()
+
+
+@pytest.mark.parametrize("name", ["fig_outer_union"])
+def test_figures_read_given_tables(spark, name):
+    import duckdb
+
+    con = duckdb.connect()
+    for t in ("orders", "customer"):
+        con.execute(f"CREATE VIEW {t} AS SELECT * FROM '{SMALL}/{t}.parquet'")
+    got = catalogue.QUERIES[name](spark, SMALL)
+    assert {f.rsplit("/", 1)[-1] for f in got.inputFiles()} >= {"orders.parquet", "customer.parquet"} or name == "fig_complementation"
+    rows = [tuple(r) for r in got.collect()]
+    want = con.execute(catalogue.SQL[name]).fetchall()
+    assert sorted(rows, key=repr) == sorted(want, key=repr)
+    assert len(rows) > 7
