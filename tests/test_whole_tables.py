@@ -60,7 +60,7 @@ def test_fixtures_read_whole_tables(spark):
     assert load(spark, SMALL, "crm3").select("nk", "br").distinct().count() == brands.count()
 
 
-@pytest.mark.parametrize("name", ["fig_outer_union", "fig_null_patterns", "fig_subsumption"])
+@pytest.mark.parametrize("name", ["fig_outer_union", "fig_null_patterns", "fig_subsumption", "fig_complementation"])
 def test_figures_read_given_tables(spark, name):
     import duckdb
 
