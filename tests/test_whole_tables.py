@@ -60,6 +60,14 @@ def test_fixtures_read_whole_tables(spark):
     assert load(spark, SMALL, "crm3").select("nk", "br").distinct().count() == brands.count()
 
 
+def test_documents_go_into_joins_by_their_first_lines(spark):
+    """Of docs_meta: the join with labels moves two lines of a text, and the rows stay the same."""
+    got = load(spark, SMALL, "docs_meta")
+    assert "substring_index" in got._jdf.queryExecution().optimizedPlan().toString()
+    want = select(spark, SMALL, FIXTURES["docs_meta"].sql)
+    assert got.exceptAll(want).isEmpty() and want.exceptAll(got).isEmpty()
+
+
 @pytest.mark.parametrize("name", ["fig_outer_union", "fig_null_patterns", "fig_subsumption", "fig_complementation"])
 def test_figures_read_given_tables(spark, name):
     import duckdb
