@@ -95,9 +95,25 @@ def _apart(x: Column | str, y: Column | str) -> Column:
     return F.bit_count(F.col(x).bitwiseXOR(F.col(y)) if isinstance(x, str) else x.bitwiseXOR(y))
 
 
-def pivot_tables(fps: DataFrame, blocks: int = BLOCKS) -> DataFrame:
-    """fp, d: the distances to all pivots."""
-    return fps.select("fp", F.array(*(_apart(F.col("fp"), F.lit(p)).cast("byte") for p in pivots(blocks))).alias("d"))
+def pivot_tables(fps: DataFrame, blocks: int = BLOCKS, carry: Iterable[str] = ()) -> DataFrame:
+    """fp, carried columns, d: the distances to all pivots."""
+    return fps.select("fp", *carry, F.array(*(_apart(F.col("fp"), F.lit(p)).cast("byte") for p in pivots(blocks))).alias("d"))
+
+
+def pivot_keys(d: str, max_bits: int, blocks: int) -> Column:
+    """The keys of a table of distances, one for each choice of blocks."""
+    each = blocks + 1
+    chosen = enumerate(combinations(range(blocks), blocks - max_bits))
+    return F.array(*(F.xxhash64(F.lit(i), *(F.col(d)[r * each + 1 + b] - F.col(d)[r * each] for b in some for r in range(REFERENCES))) for i, some in chosen))
+
+
+def pivot_bound(x: str, y: str, blocks: int) -> Column:
+    """Bits that two fingerprints differ in at least, by their tables: what a family's distances
+    to one block differ by is no more than the block's differing bits, so the blocks add up."""
+    each = blocks + 1
+    turn = lambda t, r, b: F.col(t)[r * each + 1 + b].cast("int") - F.col(t)[r * each]
+    parts = [F.greatest(*(F.abs(turn(x, r, b) - turn(y, r, b)) for r in range(REFERENCES))) for b in range(blocks)]
+    return F.ceil(sum(parts[1:], parts[0]) / 2)
 
 
 def met_by_pivots(fps: DataFrame, max_bits: int, blocks: int) -> DataFrame:
@@ -106,11 +122,7 @@ def met_by_pivots(fps: DataFrame, max_bits: int, blocks: int) -> DataFrame:
     A key joins the distance differences of ``blocks - max_bits`` blocks over all
     references; ``max_bits`` changed bits leave one such choice of blocks untouched.
     """
-    each = blocks + 1
-    keys = []
-    for i, chosen in enumerate(combinations(range(blocks), blocks - max_bits)):
-        keys.append(F.xxhash64(F.lit(i), *(F.col("d")[r * each + 1 + b] - F.col("d")[r * each] for b in chosen for r in range(REFERENCES))))
-    keyed = pivot_tables(fps, blocks).select("fp", "d", F.explode(F.array_distinct(F.array(*keys))).alias("key"))
+    keyed = pivot_tables(fps, blocks).select("fp", "d", F.explode(F.array_distinct(pivot_keys("d", max_bits, blocks))).alias("key"))
     shared = keyed.groupBy("key").agg(F.count("*").alias("n")).where("n > 1")
     return keyed.join(shared, "key")
 
@@ -298,9 +310,11 @@ def crowd_links(crowd: DataFrame, limit: int, similarity: float, block: int = BL
 def near_duplicates(docs: DataFrame, words: int = 5, similarity: float = 0.8, paired: int = PAIRED) -> DataFrame:
     """(doc_id, keeper): every document that belongs to the group of an earlier one.
 
-    Documents meet where least shingle hashes agree in a key. All members of a bucket
-    meet: as pairs in buckets of up to ``paired``, block by block in larger ones. Wide
-    fingerprints discard pairs that are too far apart for the similarity; the rest is
+    Documents meet where pivot distances of their fingerprints' first lane agree in a key,
+    as in op3, or, as fingerprints of this similarity mostly are too far apart for that, where
+    least shingle hashes do. All members of a bucket meet: as pairs in buckets of up to
+    ``paired``, block by block in larger ones. Of pairs the pivot tables discard those that are
+    too far apart for the similarity, wide fingerprints do so of what is left; the rest is
     linked if the exact similarity of the shingle sets is at least ``similarity``.
     Null and blank texts are alike; equal texts and repeated rows are one group; of
     different texts under one doc_id the least is compared; rows with a null doc_id take no part; an empty table gives an empty result; extra
@@ -309,17 +323,18 @@ def near_duplicates(docs: DataFrame, words: int = 5, similarity: float = 0.8, pa
     limit, part = _most_bits(64 * LANES, similarity, SLACK), _most_bits(64, similarity, SLACK + 1)
     known = docs.where("doc_id is not null")
     each = materialize(wide_fingerprints(known, words))
-    distinct = materialize(each.groupBy("fp").agg(F.min("doc_id").alias("id"), F.min("keys").alias("keys")))
-    keyed = distinct.select("id", F.col("fp")[0].alias("lane"), F.explode("keys").alias("key"))
+    distinct = each.groupBy("fp").agg(F.min("doc_id").alias("id"), F.min("keys").alias("keys"))
+    tables = pivot_tables(distinct.select(F.col("fp")[0].alias("fp"), F.struct("id", F.col("fp").alias("wide"), "keys").alias("own")), BLOCKS, ["own"])
+    distinct = materialize(tables.select("own.id", F.col("own.wide").alias("fp"), "d", F.array_distinct(F.concat("own.keys", pivot_keys("d", 2, BLOCKS))).alias("keys")))
+    keyed = distinct.select("id", F.explode("keys").alias("key"))
     sizes = materialize(keyed.groupBy("key").agg(F.count("*").alias("n")).where("n > 1"))
     members = materialize(keyed.join(sizes, "key"))
-    buckets = members.where(F.col("n") <= paired).groupBy("key").agg(F.collect_list(F.struct("id", "lane")).alias("m"))  # at most ``paired``
-    later = lambda x: F.filter("m", lambda y: (y["id"] > x["id"]) & (F.bit_count(x["lane"].bitwiseXOR(y["lane"])) <= part))
-    pairs = F.flatten(F.transform("m", lambda x: F.transform(later(x), lambda y: F.struct(y["id"].alias("id"), x["id"].alias("low")))))
+    buckets = members.where(F.col("n") <= paired).groupBy("key").agg(F.collect_list("id").alias("m"))  # at most ``paired``
+    pairs = F.flatten(F.transform("m", lambda x: F.transform(F.filter("m", lambda y: y > x), lambda y: F.struct(y.alias("id"), x.alias("low")))))
     met = buckets.select(F.explode(pairs).alias("p")).select("p.id", "p.low").distinct()
-    x, y = distinct.select("id", F.col("fp").alias("x")), distinct.select(F.col("id").alias("low"), F.col("fp").alias("y"))
+    x, y = distinct.select("id", F.col("fp").alias("x"), F.col("d").alias("dx")), distinct.select(F.col("id").alias("low"), F.col("fp").alias("y"), F.col("d").alias("dy"))
     apart = sum((F.bit_count(F.col("x")[i].bitwiseXOR(F.col("y")[i])) for i in range(1, LANES)), F.bit_count(F.col("x")[0].bitwiseXOR(F.col("y")[0])))
-    close = materialize(met.join(x, "id").join(y, "low").where(apart <= limit).select("id", "low"))
+    close = materialize(met.join(x, "id").join(y, "low").where(pivot_bound("dx", "dy", BLOCKS) <= part).where(apart <= limit).select("id", "low"))
     crowd = members.where(F.col("n") > paired).select("key", "n", "id")
     asked = close.select("id").union(close.select("low")).union(crowd.select("id")).distinct()
     least = known.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(asked.select(F.col("id").alias("doc_id")), "doc_id", "left_semi").groupBy("doc_id").agg(F.min("text").alias("text"))

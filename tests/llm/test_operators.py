@@ -517,3 +517,22 @@ def test_pipeline_stages_chain(spark, tmp_path):
     out = corpus_pipeline.run(spark, str(tmp_path)).collect()
     assert {r["doc_id"] for r in out} == {*range(30), 51}
     assert json.dumps([n for n, _ in corpus_pipeline.STAGES]) == '["toxicity", "near_dedup", "substring_dedup", "secrets", "packing"]'
+
+
+def test_pivot_tables_bound_the_distance_and_decide_in_near_dedup(spark, monkeypatch):
+    from pyspark.sql import functions as F
+
+    from nullfuse.llm import simhash_pivots as sp
+
+    rng = random.Random(9)
+    values = [rng.getrandbits(64) - (1 << 63) for _ in range(60)]
+    pairs = [(x, y) for x in values for y in (~x, x, x ^ 5, x ^ (1 << 40), rng.choice(values))]
+    both = spark.createDataFrame(pairs, "x long, y long")
+    dx, dy = (sp.pivot_tables(both.select(F.col(c).alias("fp")).distinct()).select(F.col("fp").alias(c), F.col("d").alias("d" + c)) for c in "xy")
+    rows = both.join(dx, "x").join(dy, "y").select(sp.pivot_bound("dx", "dy", sp.BLOCKS).alias("least"), F.bit_count(F.expr("x ^ y")).alias("apart")).collect()
+    assert len(rows) == len(pairs) and all(r["least"] <= r["apart"] for r in rows) and max(r["least"] for r in rows) > 21
+    words = [f"w{rng.randrange(5000)}" for _ in range(400)]
+    docs = spark.createDataFrame([(1, " ".join(words)), (2, " ".join([*words[:-1], "other"])), (3, "quite another text of some words")], "doc_id long, text string")
+    assert [tuple(r) for r in sp.near_duplicates(docs).collect()] == [(2, 1)]
+    monkeypatch.setattr(sp, "pivot_bound", lambda x, y, blocks: F.lit(65))
+    assert sp.near_duplicates(docs).isEmpty()
